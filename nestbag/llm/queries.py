@@ -30,9 +30,10 @@ def op3_license_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
     def joined(x):
         return F.array_join(F.array_sort(F.array_distinct(F.transform(x, lambda m: m["label"]))), ",")
 
-    best = F.lit(0.0)
-    for prefix, score in (("", 0.5), ("notice-", 0.9), ("header-", 1.0), ("text-", 1.0)):
-        best = F.when(F.exists("matches", lambda m, p=prefix: m["base"] if not p else m["label"].startswith(p)), F.lit(score)).otherwise(best)
+    def has(prefix):
+        return F.exists("matches", lambda m: m["label"].startswith(prefix))
+
+    best = F.when(has("text-") | has("header-"), 1.0).when(has("notice-"), 0.9).when(F.size(base) > 0, 0.5).otherwise(0.0)
     return found.select("doc_id", "n_words", F.size(base).cast("long").alias("n_base"), F.array_min(starts).alias("first_word"), F.array_max(starts).alias("last_word"), joined(base).alias("base_labels"), joined(F.col("matches")).alias("labels"), best.alias("score"))
 
 
