@@ -241,11 +241,47 @@ def _attach_all(df: DataFrame, q: A.Select, names: set[str], ctx: _Context) -> t
                 break
         if not found:
             return df, q
-        df, name, replaced = _attach(df, found, q, names, ctx)
+        apart = _separated(found, ctx)
+        if apart != found:
+            replaced = lambda e: apart if e == found else None  # noqa: E731, B023
+        else:
+            df, name, replaced = _attach(df, found, q, names, ctx)
         swap = lambda e: replaced(e) if replaced(e) is not None else A.rebuild(e, swap)  # noqa: E731, B023
         q = A.Select(swap(q.head), tuple(A.Bind(b.pattern, swap(b.domain)) for b in q.binds), swap(q.where) if q.where else None, q.group, tuple((swap(k), d) for k, d in q.order), q.limit, q.distinct)
 
 
+def _separated(s: A.Select, ctx: _Context) -> A.Select:
+    """Tables of a nested select that no equality links to its first one get a bag of their own: the binding's
+    domain becomes a select with the conditions on that variable alone, so no product of tables is formed."""
+    own = [b for b in s.binds if _is_table(b, ctx, set())]
+    if len(own) < 2:
+        return s
+    linked = {own[0].pattern.name}
+    grown = True
+    while grown:
+        grown = False
+        for b in own:
+            v = b.pattern.name
+            if v not in linked and any(isinstance(c, A.Op) and c.op == "=" and v in A.free(c) and A.free(c) & linked for c in A.conjuncts(s.where)):
+                linked.add(v)
+                grown = True
+    parts, binds, moved = A.conjuncts(s.where), [], []
+    names = _local(s, ctx)
+    for b in s.binds:
+        v = b.pattern.name
+        if b in own and v not in linked:
+            mine = [c for c in parts if A.free(c) & names == {v}]
+            moved += mine
+            w = A.fresh(v)
+            where = A.conjoin([A.substitute(c, {v: A.Var(w)}) for c in mine])
+            binds.append(A.Bind(b.pattern, A.Select(A.Var(w), (A.Bind(A.PVar(w), b.domain),), where)))
+        else:
+            binds.append(b)
+    if not moved and linked == {b.pattern.name for b in own}:
+        return s
+    return A.Select(s.head, tuple(binds), A.conjoin([c for c in parts if c not in moved]), s.group, s.order, s.limit, s.distinct)
+
+
 def _local(s: A.Select, ctx: _Context) -> set[str]:
     return {v for b in s.binds for v in A.pattern_vars(b.pattern)}
 
