@@ -25,7 +25,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from nestbag.llm.arrow import as_bytes
+from nestbag.llm.arrow import as_bytes, by_size
 from nestbag.storage import written
 
 
@@ -71,7 +71,7 @@ def _signed(x: int) -> int:
 
 
 def window_rows(docs: DataFrame, id_col: str, text_col: str, min_words: int) -> DataFrame:
-    """(finger, around, id, text_hash, a, b): the windows of all documents, as unit numbers."""
+    """(finger, around, id, text_hash, a, b): the windows of all documents, as line numbers from 0."""
     kind = docs.schema[id_col].dataType
     schema = T.StructType(
         [T.StructField("finger", T.LongType()), T.StructField("around", T.LongType()), T.StructField("id", kind), T.StructField("text_hash", T.LongType()), T.StructField("a", T.IntegerType()), T.StructField("b", T.IntegerType())]
@@ -80,32 +80,34 @@ def window_rows(docs: DataFrame, id_col: str, text_col: str, min_words: int) ->
     def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         h = xxhash.xxh64_intdigest
         for batch in batches:
-            rows: list[tuple[int, int, int, int]] = []
-            owner: list[int] = []
-            for i, raw in enumerate(as_bytes(batch.column(1))):
-                lines, at, counts = line_units(raw)
-                got = windows([h(lines[j].strip(), 3) for j in at], counts, min_words)
-                rows += got
-                owner += [i] * len(got)
-            take = pa.array(owner, pa.int32())
-            cols = list(zip(*rows)) if rows else [(), (), (), ()]
-            yield pa.RecordBatch.from_arrays(
-                [
-                    pa.array([_signed(x) for x in cols[0]], pa.int64()),
-                    pa.array([_signed(x) for x in cols[1]], pa.int64()),
-                    batch.column(0).take(take),
-                    batch.column(2).take(take),
-                    pa.array(cols[2], pa.int32()),
-                    pa.array(cols[3], pa.int32()),
-                ],
-                names=schema.names,
-            )
+            texts = as_bytes(batch.column(1))
+            for start, stop in by_size(texts, 2 << 20):
+                rows: list[tuple[int, int, int, int]] = []
+                owner: list[int] = []
+                for i in range(start, stop):
+                    lines, at, counts = line_units(texts[i])
+                    got = windows([h(lines[j].strip(), 3) for j in at], counts, min_words)
+                    rows += [(f, w, at[a], at[b]) for f, w, a, b in got]
+                    owner += [i] * len(got)
+                take = pa.array(owner, pa.int32())
+                cols = list(zip(*rows)) if rows else [(), (), (), ()]
+                yield pa.RecordBatch.from_arrays(
+                    [
+                        pa.array([_signed(x) for x in cols[0]], pa.int64()),
+                        pa.array([_signed(x) for x in cols[1]], pa.int64()),
+                        batch.column(0).take(take),
+                        batch.column(2).take(take),
+                        pa.array(cols[2], pa.int32()),
+                        pa.array(cols[3], pa.int32()),
+                    ],
+                    names=schema.names,
+                )
 
     return docs.select(id_col, text_col, F.xxhash64(text_col).alias("text_hash")).mapInArrow(run, schema)
 
 
 def repeats(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", *, min_words: int = 50) -> DataFrame:
-    """(id, text_hash, spans): for each document with later repeats, the [first, last] units to delete."""
+    """(id, text_hash, spans): for each document with later repeats, the [first, last] lines to delete."""
     found = written(window_rows(docs, id_col, text_col, min_words), "windows")
     place = F.struct(F.col("id").isNotNull().alias("named"), "id", "text_hash", "a", "b")
     first = found.groupBy("finger", "around").agg(F.min(place).alias("first"), F.max(place).alias("last")).where("first <> last").select("finger", "around", "first")
@@ -125,31 +127,17 @@ def dedup_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
     non-blank lines.  Columns of ``docs`` with the two names are replaced.
     """
     kept = [c for c in docs.columns if c not in ("n_lines", "n_removed")]
-    schema = T.StructType([*(docs.schema[c] for c in kept), T.StructField("n_lines", T.LongType()), T.StructField("n_removed", T.LongType())])
     gone = repeats(docs, id_col, text_col, min_words=min_words).select(F.col("id").alias("_gone_id"), F.col("text_hash").alias("_gone_hash"), F.col("spans").alias("_spans"))
-    base = docs.select(kept)
-    joined = base.join(gone, F.col(id_col).eqNullSafe(F.col("_gone_id")) & (F.xxhash64(text_col) == F.col("_gone_hash")), "left").select(*kept, "_spans")
-    where = kept.index(text_col)
-
-    def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            column = batch.column(where)
-            out, total, removed = [], [], []
-            for raw, spans, there in zip(as_bytes(column), batch.column(len(kept)).to_pylist(), column.is_valid().to_pylist()):
-                lines, at, _ = line_units(raw)
-                drop = np.zeros(len(at) + 1, np.int32)
-                for s in spans or ():
-                    drop[s["a"]] += 1
-                    drop[s["b"] + 1] -= 1
-                gone_units = np.flatnonzero(np.cumsum(drop)[: len(at)]) if spans else ()
-                if len(gone_units):
-                    mask = {at[u] for u in gone_units}
-                    raw = b"\n".join(x for i, x in enumerate(lines) if i not in mask)
-                out.append(raw if there else None)
-                total.append(len(at))
-                removed.append(len(gone_units))
-            columns = list(batch.columns[: len(kept)])
-            columns[where] = pa.array(out, pa.binary()).cast(column.type)
-            yield pa.RecordBatch.from_arrays([*columns, pa.array(total, pa.int64()), pa.array(removed, pa.int64())], names=schema.names)
-
-    return joined.mapInArrow(run, schema)
+    joined = docs.select(kept).join(gone, F.col(id_col).eqNullSafe(F.col("_gone_id")) & (F.xxhash64(text_col) == F.col("_gone_hash")), "left").select(*kept, "_spans")
+    lines = joined.withColumn("_lines", F.split(text_col, "\n", -1))
+    worded = "[^\\x20\\x09-\\x0D]"
+    cut = F.array_distinct(F.flatten(F.transform("_spans", lambda s: F.sequence(s["a"], s["b"]))))
+    marked = lines.withColumn("_cut", F.filter(cut, lambda i: F.get("_lines", i).rlike(worded)))
+    left = F.array_except(F.sequence(F.lit(0), F.size("_lines") - 1), F.col("_cut"))
+    text = F.when(F.col("_cut").isNull(), F.col(text_col)).otherwise(F.array_join(F.transform(left, lambda i: F.get("_lines", i)), "\n"))
+    n_lines = F.coalesce(F.size(F.filter("_lines", lambda x: x.rlike(worded))), F.lit(0))
+    return marked.select(
+        *(text.alias(c) if c == text_col else F.col(c) for c in kept),
+        F.when(F.col(text_col).isNull(), F.lit(0)).otherwise(n_lines).cast("long").alias("n_lines"),
+        F.when(F.col("_cut").isNull(), F.lit(0)).otherwise(F.size("_cut")).cast("long").alias("n_removed"),
+    )

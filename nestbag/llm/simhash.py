@@ -321,8 +321,9 @@ def near_duplicates(
 def pipeline_sets(rows: int) -> list[tuple[int, ...]]:
     """Position sets for 256-bit fingerprints and a similarity of 0.8.
 
-    Pairs of Jaccard similarity 0.8 differ in 15 % of their bits, so a byte
-    agrees with probability 0.27 and a set of s bytes with 0.27 ** s.  Two-byte
+    Pairs of Jaccard similarity 0.8 differ in 15 % of their bits (39 of 256,
+    give or take 6: a distance of 50 finds 97 in 100 of them and more of nearer
+    ones, while unrelated texts differ in 128), so a byte agrees with probability 0.27 and a set of s bytes with 0.27 ** s.  Two-byte
     sets suffice up to about a million documents (60 sets miss about 1 % of
     such pairs); larger inputs need longer keys and more of them for lists of
     bounded length.

@@ -1,0 +1,495 @@
+"""The operators against brute force, exact round trips and held-out accuracy."""
+
+import random
+import zlib
+from collections import Counter, defaultdict
+
+import numpy as np
+import pytest
+import xxhash
+from pyspark.sql import functions as F
+
+from nestbag.llm import ann, htmltext, licenses, linededup, media, mixing, packing, quality, secrets, simhash
+from nestbag.llm.components import connected_components
+
+DOC = "doc_id long, text string, lang string, source string, n_chars long, score string, sequence_id string"
+
+EDGE = [
+    (1, "a b c d e", "en", "s", 9, "x", "y"),
+    (2, None, None, None, None, None, None),
+    (3, "", "en", "s", 0, "x", "y"),
+    (None, "no id here at all", "en", None, 5, "x", "y"),
+    (4, "a b c d e", "en", "s", 9, "x", "y"),
+    (4, "a b c d e", "en", "s", 9, "x", "y"),
+    (5, "word " * 30_000, "en", "t", 150_000, "x", "y"),
+    (6, "   \n\t ", "en", "t", 6, "x", "y"),
+]
+
+
+@pytest.fixture(scope="module")
+def edge(spark):
+    return spark.createDataFrame(EDGE, DOC)
+
+
+@pytest.fixture(scope="module")
+def empty(spark):
+    return spark.createDataFrame([], DOC)
+
+
+@pytest.fixture(scope="module")
+def docs(spark, sf):
+    return spark.read.parquet(f"{sf}/documents.parquet")
+
+
+# --- packing ------------------------------------------------------------------
+
+
+def check_packing(rows, texts, capacity=4096):
+    tok = packing.WordTokenizer(packing.vocabulary_path()).tokenizer
+    ids = Counter()
+    for t in texts:
+        ids[np.array(tok.encode(t or "", add_special_tokens=False).ids + [2], "<u4").tobytes()] += 1
+    by_doc, by_seq = defaultdict(list), defaultdict(list)
+    for r in rows:
+        assert len(r["ids"]) == 4 * r["length"] > 0
+        by_doc[r["doc_id"]].append(r)
+        by_seq[r["sequence_id"]].append(r)
+    for seq in by_seq.values():
+        at = 0
+        for r in sorted(seq, key=lambda r: r["offset"]):
+            assert r["offset"] == at
+            at += r["length"]
+        assert at <= capacity
+    return ids, by_doc, by_seq
+
+
+def test_packing_keeps_every_id_once(spark, docs):
+    rows = packing.pack_documents(docs.repartition(5)).collect()
+    texts = {r["doc_id"]: r["text"] for r in docs.collect()}
+    _, by_doc, by_seq = check_packing(rows, [])
+    tok = packing.WordTokenizer(packing.vocabulary_path()).tokenizer
+    assert set(by_doc) == set(texts)
+    for i, pieces in by_doc.items():
+        pieces.sort(key=lambda r: r["start"])
+        at = 0
+        for r in pieces:
+            assert r["start"] == at
+            at += r["length"]
+        want = np.array(tok.encode(texts[i], add_special_tokens=False).ids + [2], "<u4").tobytes()
+        assert b"".join(r["ids"] for r in pieces) == want and at == pieces[0]["doc_tokens"]
+    used = [sum(r["length"] for r in s) for s in by_seq.values()]
+    padding = sum(0 if u & (u - 1) == 0 else 4096 - u for u in used)
+    assert padding <= 0.01 * sum(used)
+
+
+def test_packing_edge_cases(edge, empty):
+    rows = packing.pack_documents(edge).collect()
+    _, by_doc, _ = check_packing(rows, [])
+    assert sum(r["length"] for r in by_doc[2]) == 1 and sum(r["length"] for r in by_doc[3]) == 1
+    assert sum(r["length"] for r in by_doc[4]) == 2 * by_doc[4][0]["doc_tokens"]
+    assert None in by_doc and sum(r["length"] for r in by_doc[5]) == 30_001
+    assert packing.pack_documents(empty).count() == 0
+
+
+def test_pieces_cover_and_waste_little():
+    for n in [*range(1, 5000, 7), 4096, 8192, 8193, 100_000]:
+        pieces = packing.pieces_of(n, 4096, 32)
+        assert sum(p[2] for p in pieces) == n and pieces[0][1] == 0
+        for (_, s, length), (_, t, _) in zip(pieces, pieces[1:]):
+            assert s + length == t
+        for k, _, length in pieces:
+            assert length <= 4096 // k if k < packing.LAST_CLASS else length <= 4096 // packing.LAST_CLASS
+            if k < packing.LAST_CLASS:
+                assert k * (4096 // k - length) <= 32
+
+
+def test_word_tokenizer_equals_the_whole_tokenizer():
+    tok = packing.WordTokenizer(packing.vocabulary_path())
+    odd = ["it's 3.5% don'T", "Á ̈ x", "ΑΣ ΟΔΟΣ. Σ", "<|endoftext|> x <|STARTOFTEXT|>", "İx ŉ ª² ½ x\xadé", "a\x0bb\x0cc\x1cq\x85z", "", "日本語 text", "naïve café"]
+    for s, got in zip(odd, tok.encode([s.encode() for s in odd], 2)):
+        assert got == np.array(tok.tokenizer.encode(s, add_special_tokens=False).ids + [2], "<u4").tobytes()
+
+
+# --- licences --------------------------------------------------------------------
+
+
+def test_templates_accept_exactly_their_mandatory_wording():
+    m = licenses.Matcher(licenses.parse_template("Copyright <<beginOptional>>(c)<<endOptional>> <<var;name=who;words=1..3>> all rights <<beginOptional>>are <<beginOptional>>hereby<<endOptional>><<endOptional>> reserved"))
+    w = lambda s: licenses.words_of(s.encode())
+    assert m.longest(w("copyright (c) Jane Doe, all rights reserved."), 0) == 7
+    assert m.longest(w("copyright Jane all rights are hereby reserved"), 0) == 7
+    assert m.longest(w("copyright all rights reserved"), 0) == -1
+    assert m.longest(w("copyright a b c d e all rights reserved"), 0) == -1
+    assert m.longest(w("copyright Jane all rights hereby reserved"), 0) == -1
+    for bad in ("<<endOptional>>", "<<beginOptional>> x", "<<what>> x"):
+        with pytest.raises(ValueError):
+            licenses.parse_template(bad)
+    with pytest.raises(ValueError):
+        licenses.Matcher(licenses.parse_template("<<var;name=a;words=0..3>> x"))
+
+
+def test_automata_agree_with_regular_expressions():
+    import re
+
+    rng = random.Random(1)
+    t = licenses.parse_template("a <<beginOptional>>b <<var;name=v;words=0..2>><<endOptional>> c <<var;name=w;words=1..2>> d")
+    m, r = licenses.Matcher(t), re.compile(licenses.as_regex(t))
+    for _ in range(3000):
+        words = [rng.choice("abcd") for _ in range(rng.randint(1, 9))]
+        text = " ".join(words) + " "
+        ends = [k for k in range(len(words) + 1) if r.fullmatch(" ".join(words[:k]) + " " if k else "")]
+        assert m.longest([w.encode() for w in words], 0) == (max(ends) if ends else -1), text
+
+
+def test_license_scan_edge_cases(edge, empty):
+    got = {(r["doc_id"], r["n_words"], len(r["matches"])) for r in licenses.scan_licenses(edge).collect()}
+    assert (2, 0, 0) in got and (3, 0, 0) in got and (5, 30_000, 0) in got and (None, 5, 0) in got
+    assert licenses.scan_licenses(empty).count() == 0
+
+
+# --- FLAC --------------------------------------------------------------------------
+
+
+def test_flac_round_trip_and_seeking():
+    rng = random.Random(2)
+    raw = [b"", b"\0" * 576, bytes(rng.randrange(256) for _ in range(5000)), b"text and more text, " * 700, bytes(range(256)) * 9, b"\xff" * 1000]
+    payloads = [media.padded(x) for x in raw]
+    streams = media.encode_streams(payloads)
+    assert media.decode_streams(streams) == payloads
+    for p, s in zip(payloads, streams):
+        for _ in range(20):
+            a, n = rng.randrange(len(p)), rng.randrange(3000)
+            assert media.read_samples(s, a, n) == p[a : a + n]
+        info, points, begin = media.metadata(s)
+        bare = s[:4] + b"\x80" + s[5:42] + s[begin:]  # no seek table: frames are found by sync codes and checksums
+        assert media.decode_streams([bare]) == [p]
+        assert len(points) == len(p) // 576 and info["samples"] == len(p)
+
+
+def test_flac_damage_is_noticed():
+    s = bytearray(media.encode_streams([media.padded(b"some text " * 300)])[0])
+    for at in (5, 30, len(s) // 2, len(s) - 1):
+        bad = bytearray(s)
+        bad[at] ^= 4
+        if at == 5:
+            bad[0] ^= 1
+        with pytest.raises(media.FlacError):
+            media.decode_streams([bytes(bad)])
+
+
+def test_flac_columns(edge, empty):
+    enc = media.encode_column(edge)
+    rows = media.describe_column(enc).collect()
+    by = {r["doc_id"]: r for r in rows}
+    assert by[2]["pcm"] == b"\xff" * 576 == by[3]["pcm"] and by[2]["media"] == by[3]["media"]
+    assert by[5]["pcm"][:150_000] == b"word " * 30_000 and by[5]["n_bytes"] == 150_000
+    blocks = media.decode_column(enc, samples_in_block=4096).where("doc_id = 5").orderBy("first_sample").collect()
+    assert b"".join(r["pcm"] for r in blocks) == by[5]["pcm"] and [r["first_sample"] for r in blocks] == list(range(0, len(by[5]["pcm"]), 4096))
+    assert media.describe_column(media.encode_column(empty)).count() == 0
+
+
+# --- quality ------------------------------------------------------------------------
+
+
+def test_quality_held_out_accuracy(spark):
+    docs, labels = (spark.read.parquet(f"/root/testdata/sf0.01/{n}.parquet") for n in ("documents", "labels"))
+    ranker = quality.fit_ranker(docs, labels)
+    got = quality.score_documents(docs, ranker).join(labels, "doc_id").where(quality.held_out()).select("quality", "predicted", "score").collect()
+    assert sum(r["quality"] == r["predicted"] for r in got) >= 0.97 * len(got)
+    good, bad = [[r["score"] for r in got if r["quality"] == q] for q in (1, 0)]
+    assert sum(g > b for g in good for b in bad) >= 0.98 * len(good) * len(bad)
+
+
+def test_held_out_rows_follow_the_checksum(spark):
+    rows = spark.range(200).select(F.col("id").alias("doc_id")).withColumn("h", quality.held_out()).collect()
+    assert all(r["h"] == (zlib.crc32(str(r["doc_id"]).encode()) % 3 == 1) for r in rows)
+
+
+def test_quality_edge_cases(spark, edge, empty):
+    none = spark.createDataFrame([], "doc_id long, quality int, toxic int")
+    ranker = quality.fit_ranker(edge, none)
+    got = quality.score_documents(edge, ranker).collect()
+    assert len(got) == len(EDGE) and all(r["score"] == 0.5 and r["predicted"] == 1 for r in got)
+    assert quality.score_documents(empty, ranker).count() == 0
+    labels = spark.createDataFrame([(1, None), (None, 1), (4, 1), (5, 0), (3, 0)], "doc_id long, quality int")
+    assert quality.score_documents(edge, quality.fit_ranker(edge, labels)).where("score between 0 and 1").count() == len(EDGE)
+
+
+# --- lines ----------------------------------------------------------------------------
+
+
+def brute_dedup(texts, min_words):
+    """texts in position order; returns what is left of each."""
+    seen, out = set(), []
+    runs = []
+    for t in texts:
+        lines = [x for x in t.split("\n") if x.split()]
+        keys = [x.strip() for x in lines]
+        runs.append([(tuple(keys[a:b]), a, b) for a in range(len(keys)) for b in range(a + 1, len(keys) + 1) if sum(len(k.split()) for k in keys[a:b]) >= min_words])
+    for t, own in zip(texts, runs):
+        gone = set()
+        for run, a, b in sorted(own, key=lambda r: (r[1], r[2])):
+            if run in seen:
+                gone |= set(range(a, b))
+            seen.add(run)
+        at, kept = 0, []
+        for x in t.split("\n"):
+            if x.split():
+                if at not in gone:
+                    kept.append(x)
+                at += 1
+            else:
+                kept.append(x)
+        out.append("\n".join(kept))
+    return out
+
+
+def test_line_dedup_equals_its_definition(spark):
+    rng = random.Random(4)
+    pool = [" ".join(rng.choice("abcdefgh") * rng.randint(1, 3) for _ in range(rng.randint(1, 9))) for _ in range(14)]
+    texts = ["\n".join(rng.choice(pool) if rng.random() < 0.9 else "" for _ in range(rng.randint(0, 14))) for _ in range(60)]
+    df = spark.createDataFrame([(i, t) for i, t in enumerate(texts)], "doc_id long, text string").repartition(5)
+    got = {r["doc_id"]: r for r in linededup.dedup_lines(df, min_words=12).collect()}
+    want = brute_dedup(texts, 12)
+    assert [got[i]["text"] for i in range(len(texts))] == want
+    assert sum(r["n_removed"] for r in got.values()) > 20
+
+
+def test_line_dedup_edge_cases(edge, empty):
+    got = linededup.dedup_lines(edge, min_words=3).collect()
+    by = {r["doc_id"]: r for r in got}
+    assert by[1]["text"] == "a b c d e" and by[4]["text"] == "" and by[2]["text"] is None and by[6]["text"] == "   \n\t "
+    assert len(got) == len(EDGE) and by[1]["sequence_id"] == "y"
+    assert linededup.dedup_lines(empty).count() == 0
+
+
+# --- SimHash ----------------------------------------------------------------------------
+
+
+def brute_components(prints, distance):
+    parent = list(range(len(prints)))
+
+    def find(i):
+        while parent[i] != i:
+            i = parent[i]
+        return i
+
+    for i in range(len(prints)):
+        for j in range(i):
+            if bin(prints[i] ^ prints[j]).count("1") <= distance:
+                a, b = find(i), find(j)
+                parent[max(a, b)] = min(a, b)
+    return [find(i) for i in range(len(prints))]
+
+
+def test_fingerprints_bit_by_bit():
+    rng = random.Random(5)
+    texts = [" ".join(rng.choice(["Ab", "cd", "é", "f"]) for _ in range(n)).encode() for n in (0, 1, 2, 3, 5, 40, 43, 44, 200)]
+    for raw, got in zip(texts, simhash.fingerprint_bytes(texts)):
+        w = raw.lower().split()
+        g = [b" ".join(w[i : i + 3]) for i in range(len(w) - 2)] if len(w) >= 3 else [b" ".join(w)] if w else []
+        h = [xxhash.xxh64_intdigest(s, 42) for s in g]
+        assert int.from_bytes(bytes(got), "big") == sum(1 << b for b in range(64) if 2 * sum(x >> b & 1 for x in h) > len(h))
+
+
+@pytest.mark.parametrize("hot", [200_000, 5])
+def test_simhash_groups_equal_brute_force(spark, docs, hot):
+    rows = docs.select("doc_id", "text").collect()
+    rng = random.Random(6)
+    more = []
+    for r in rows[:40]:  # near copies of long texts, some of them chained
+        w = r["text"].split()
+        for j in range(3):
+            w = list(w)
+            w[rng.randrange(len(w))] = "changed"
+            more.append((10_000 + len(more), " ".join(w)))
+    data = [(r["doc_id"], r["text"]) for r in rows] + more
+    df = spark.createDataFrame(data, "doc_id long, text string").repartition(4)
+    got = {r["doc_id"]: (r["fp"], r["component"]) for r in simhash.near_duplicates(df, hot=hot).collect()}
+    data.sort()
+    prints = [int.from_bytes(got[i][0], "big") for i, _ in data]
+    roots = brute_components(prints, 3)
+    assert [got[i][1] for i, _ in data] == [data[r][0] for r in roots]
+    assert len(set(roots)) < len(data) - 20
+
+
+def test_position_sets_guarantee_a_shared_one():
+    from itertools import combinations
+
+    sets = simhash.guaranteed_sets(8, 3)
+    assert all(any(set(s) <= set(m) for s in sets) for m in combinations(range(8), 5))
+    deeper = simhash.guaranteed_deeper(sets, 8, 3)
+    for m in combinations(range(8), 5):
+        for i, s in enumerate(sets):
+            if set(s) <= set(m):
+                assert any(set(c) <= set(m) - set(s) for c in deeper[i])
+
+
+def test_simhash_edge_cases(edge, empty):
+    got = simhash.near_duplicates(edge).collect()
+    comp = defaultdict(set)
+    for r in got:
+        comp[r["doc_id"]].add(r["component"])
+    assert comp[1] == comp[4] == {1} and comp[2] == comp[3] == comp[6] == {2} and comp[None] == {None} and len(got) == len(EDGE)
+    assert simhash.near_duplicates(empty).count() == 0
+
+
+def test_similar_documents_are_found_by_wide_prints(spark):
+    rng = random.Random(7)
+    vocabulary = ["w%d" % i for i in range(3000)]
+    data, pairs = [], []
+    for i in range(60):
+        w = [rng.choice(vocabulary) for _ in range(220)]
+        data.append((2 * i, " ".join(w)))
+        for _ in range(4):
+            w[rng.randrange(len(w))] = "x%d" % rng.randrange(10**6)
+        data.append((2 * i + 1, " ".join(w)))
+        pairs.append(2 * i)
+    df = spark.createDataFrame(data, "doc_id long, text string")
+    got = {r["doc_id"]: r["component"] for r in simhash.near_duplicates(df, k=5, words=4, distance=50, sets=simhash.pipeline_sets(len(data))).collect()}
+    sh = lambda t: {tuple(t.split()[i : i + 5]) for i in range(216)}
+    similar = [i for i in pairs if len(sh(data[i][1]) & sh(data[i + 1][1])) / len(sh(data[i][1]) | sh(data[i + 1][1])) >= 0.8]
+    assert len(similar) > 30
+    assert sum(got[i + 1] == i for i in similar) >= 0.97 * len(similar)
+    assert all(v in (k, k - 1) for k, v in got.items())
+
+
+def test_components_of_long_chains_and_hubs(spark):
+    edges = [(i, i + 1) for i in range(60)] + [(1000, 1000 + i) for i in range(1, 300)] + [(5000, 5000), (7001, 7000), (7000, 7001)]
+    got = {r["node"]: r["root"] for r in connected_components(spark.createDataFrame(edges, "a long, b long")).collect()}
+    assert got == {**{i: 0 for i in range(1, 61)}, **{1000 + i: 1000 for i in range(1, 300)}, 7001: 7000}
+
+
+# --- mixing --------------------------------------------------------------------------------
+
+
+def brute_targets(sizes, share=1.5, cap=2.0):
+    names = sorted(sizes, key=lambda s: (s is None, s or ""))
+    weight = {s: (5.0, 2.0, 1.0)[i % 3] for i, s in enumerate(names)}
+    target, full = {s: 0.0 for s in names}, set()
+    left = share * sum(sizes.values())
+    while left > 1e-9 and len(full) < len(names):
+        open_ = [s for s in names if s not in full]
+        total = sum(weight[s] for s in open_)
+        over = 0.0
+        for s in open_:
+            target[s] += left * weight[s] / total
+        for s in open_:
+            if target[s] >= cap * sizes[s]:
+                over += target[s] - cap * sizes[s]
+                target[s] = cap * sizes[s]
+                full.add(s)
+        left = over
+    return target
+
+
+def test_mixing_meets_targets(spark, docs):
+    odd = spark.createDataFrame([(90_001, "x y z", None), (90_002, None, "src1"), (90_003, "", "empty"), (None, "p q", "src2")], "doc_id long, text string, source string")
+    df = docs.select("doc_id", "text", "source").unionByName(odd)
+    rows = mixing.mix_sources(df, rows_in_range=3).collect()
+    sizes, taken, target = Counter(), Counter(), {}
+    for r in rows:
+        sizes[r["source"]] += r["size"]
+        taken[r["source"]] += r["taken"]
+        target[r["source"]] = r["target"]
+        assert 0 <= r["taken"] <= 2 * r["size"]
+    want = brute_targets(sizes)
+    for s in sizes:
+        assert abs(target[s] - want[s]) < 1e-6 * max(1, want[s]) and abs(taken[s] - target[s]) <= 0.5
+    again = {(r["doc_id"], r["source"]): r["taken"] for r in mixing.mix_sources(df.repartition(7), rows_in_range=50).collect()}
+    assert all(again[r["doc_id"], r["source"]] == r["taken"] for r in rows)
+
+
+def test_mixing_edge_cases(edge, empty):
+    assert mixing.mix_sources(edge).count() == len(EDGE)
+    assert mixing.mix_sources(empty).count() == 0
+
+
+# --- graph search -----------------------------------------------------------------------------
+
+
+def test_graph_search_recall(spark):
+    emb = spark.read.parquet("/root/testdata/sf0.1/embeddings.parquet")
+    rows = emb.collect()
+    x = np.array([r["embedding"] for r in rows], np.float64)
+    ids = np.array([r["vec_id"] for r in rows])
+    got = defaultdict(list)
+    for r in ann.search(emb, rows_in_shard=1000).orderBy("query_id", "rank").collect():
+        got[r["query_id"]].append((r["vec_id"], r["score"]))
+    hits = total = 0
+    for q in np.flatnonzero(ids % 20 == 0):
+        s = x @ x[q]
+        s[q] = -np.inf
+        best = set(ids[np.argsort(-s)[:20]].tolist())
+        mine = got[int(ids[q])]
+        assert len(mine) == 20 and mine == sorted(mine, key=lambda p: (-p[1], p[0]))
+        assert all(abs(float(x[ids == v][0] @ x[q]) - sc) < 1e-12 for v, sc in mine[:3])
+        hits += len(best & {v for v, _ in mine})
+        total += 20
+    assert hits / total >= 0.9
+
+
+def test_graph_search_copies_ties_and_bad_rows(spark):
+    e = [1.0, 0.0, 0.5]
+    rows = [(i, e) for i in range(0, 100)] + [(200, None), (220, [0.0, 0.0, 0.0]), (240, [1.0, None, 0.0]), (260, [1.0, float("nan"), 0.0]), (280, [2.0, 1.0, 0.0]), (281, [float("inf"), 1.0, 0.0]), (300, [1.0, 2.0]), (None, [3.0, 0.0, 0.0])]
+    got = defaultdict(list)
+    for r in ann.search(spark.createDataFrame(rows, "vec_id long, embedding array<float>")).orderBy("query_id", "rank").collect():
+        got[r["query_id"]].append(r["vec_id"])
+    assert set(got) == {0, 20, 40, 60, 80, 280}
+    assert got[0] == [None, 280, *range(1, 19)] and got[20] == [None, 280, *range(0, 18)]
+    assert ann.search(spark.createDataFrame([], "vec_id long, embedding array<float>")).count() == 0
+
+
+# --- HTML ---------------------------------------------------------------------------------------
+
+PAGE = """<!DOCTYPE html><html><head><title>T</title><style>p{}</style><script>var a="<p>no</p>";</script></head><body>
+<header><h1>Site</h1></header><nav><ul><li><a href="/">Home</a></li></ul></nav><div id="cookie-notice">We use cookies.</div>
+<div class="layout"><main><article><h1>The  title</h1><p class="lead">First, a paragraph &amp; more&hellip;<br>of   text, with commas.</p>
+<section><h2>Part</h2><p>Second <b>bold <p>Third, unclosed, &lt;tag&gt;.<ul><li>one<li>two</ul></section>
+<div class="ad">Buy!</div><form><input><p>Search</p></form><div class="comments"><p>Nice, nice, nice article, thanks.</p></div></article></main>
+<aside><p>Related, things, to, read.</p></aside><div class="sidebar"><p>More, more, more.</p></div></div><footer>&copy; 2020</footer>"""
+
+
+def test_html_keeps_the_article_alone():
+    assert htmltext.extract(PAGE) == "The title\nFirst, a paragraph & more… of text, with commas.\nPart\nSecond bold\nThird, unclosed, <tag>.\none\ntwo"
+
+
+def test_html_odd_pages():
+    assert htmltext.extract("") == "" and htmltext.extract("plain &amp; simple") == "plain & simple"
+    assert htmltext.extract("<p>only") == "only" and htmltext.extract("<nav>x</nav>") == ""
+    assert htmltext.extract("<div>" * 5000 + "deep" + "</div>" * 5000) == "deep"
+    assert htmltext.extract("<b>" * 3000 + "bold") == "bold"
+    assert htmltext.extract("<body><div><p>Some text, with commas, that is long enough to be an article of its own.</p></div><script>x") != ""
+
+
+def test_html_table_articles(spark, sf):
+    pages = spark.read.parquet(f"{sf}/pages.parquet")
+    odd = spark.createDataFrame([(9_999, None, None, "old"), (9_998, "u", "", "old")], "page_id long, url string, html string, text string")
+    got = htmltext.extract_pages(pages.withColumn("text", F.lit("old")).unionByName(odd)).collect()
+    by = {r["page_id"]: r["text"] for r in got}
+    assert by[9_999] == by[9_998] == "" and len(got) == pages.count() + 2
+    assert all(t and "track(" not in t and "©" not in t for i, t in by.items() if i < 9_000)
+
+
+# --- secrets --------------------------------------------------------------------------------------
+
+
+def test_forest_separates_held_out_findings():
+    train, test = secrets.labelled_findings(3000, seed=21), secrets.labelled_findings(800, seed=22)
+    forest = secrets.train(train)
+    words = secrets.dictionary_from_vocabulary()
+    score = forest.score(np.array([secrets.features(f, words) for f, _ in test]))
+    y = np.array([y for _, y in test])
+    assert ((score >= 0.5) == y).mean() >= 0.97
+
+
+def test_planted_secrets_are_found_and_prose_is_not(spark, edge, empty):
+    docs = spark.read.parquet("/root/testdata/sf0.01/documents.parquet")
+    got = secrets.scan_secrets(docs, path_col="source").collect()
+    planted = docs.select("doc_id", F.explode(F.regexp_extract_all("text", F.lit('(?i)token = "([0-9a-f]{40})"'), F.lit(1))).alias("s")).collect()
+    found = Counter((r["doc_id"], r["candidate"]) for r in got if r["is_secret"])
+    assert planted and all(found[r["doc_id"], r["s"]] for r in planted)
+    assert all(r["kind"] == "hex" for r in got if r["is_secret"])
+    text = docs.where("doc_id = %d" % got[0]["doc_id"]).first()["text"].encode()
+    assert text[got[0]["start"] : got[0]["start"] + got[0]["length"]].decode() == got[0]["candidate"]
+    assert secrets.scan_secrets(edge, path_col="source").count() == 0 and secrets.scan_secrets(empty).count() == 0
