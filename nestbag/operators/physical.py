@@ -26,6 +26,16 @@ def estimated_bytes(df: DataFrame) -> int:
     return int(str(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
 
 
+def fits(df: DataFrame, max_bytes: int, row_bytes: int = 64) -> bool:
+    """Whether a frame is small enough to copy.  Where Catalyst knows no size (a frame made from rows), rows are
+    counted up to the limit."""
+    size = estimated_bytes(df)
+    if size <= max_bytes:
+        return True
+    most = max_bytes // row_bytes
+    return size >= 1 << 60 and df.limit(most + 1).count() <= most
+
+
 # --- flat map ---------------------------------------------------------------
 
 
@@ -224,7 +234,7 @@ def replicated_join(x: DataFrame, y: DataFrame, kx: Keys, ky: Keys, r: Reducer,
 
     Refused when the right side is estimated above ``max_broadcast`` bytes.
     """
-    if estimated_bytes(y) > max_broadcast:
+    if not fits(y, max_broadcast):
         raise ValueError("the right side is too large to replicate; use cogroup_join")
     if r.product:
         kx, ky = _keys(kx), _keys(ky)
@@ -238,7 +248,7 @@ def block_cross(x: DataFrame, y: DataFrame, theta: Column | None = None, *, max_
     Only for a right side estimated below ``max_broadcast`` bytes and a product
     within ``max_pairs``: a larger one is refused, never run silently.
     """
-    if estimated_bytes(y) > max_broadcast:
+    if not fits(y, max_broadcast):
         raise ValueError("the right side of a cross product is too large; use range_join or band_join")
     rows = y.count()
     if rows * max(1, x.count()) > max_pairs:

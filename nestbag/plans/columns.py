@@ -26,6 +26,7 @@ FUNCTIONS: dict[str, Callable[..., Column]] = {
     "coalesce": F.coalesce,
     "union": F.concat,
     "take1": lambda x: F.slice(x, 1, 1),
+    "present": lambda x: x.isNotNull(),
     "greatest": F.greatest,
     "least": F.least,
     "pow": F.pow,

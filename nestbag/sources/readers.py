@@ -26,8 +26,9 @@ def source(spark: SparkSession, parser: str, uri: str, *, schema=None, **options
     if parser == "range":
         return spark.range(int(uri))
     if parser in PARSERS:
-        register_reader(spark)
-        return reader.format("nestbag_fragments").option("parser", parser).option("path", uri).load() if schema is not None else spark.read.schema(PARSERS[parser][1]).format("nestbag_fragments").option("parser", parser).option("path", uri).load()
+        kind = fragment_source(parser, *PARSERS[parser])
+        spark.dataSource.register(kind)
+        return spark.read.schema(schema or PARSERS[parser][1]).format(kind.name()).option("path", uri).load()
     raise ValueError(f"unknown parser {parser}")
 
 
@@ -40,43 +41,44 @@ def register_parser(name: str, parse: Callable[[Iterator[str]], Iterator[tuple]]
     PARSERS[name] = (parse, schema)
 
 
-class _File(InputPartition):
-    def __init__(self, path: str):
-        self.path = path
+def fragment_source(name: str, parse: Callable[[Iterator[str]], Iterator[tuple]], kind: str) -> type[DataSource]:
+    """A data source of files that all executors see, each read by ``parse`` in one task.
 
+    The classes are made here so that they travel to the workers by value,
+    with the parser inside.
+    """
 
-class _FragmentReader(DataSourceReader):
-    def __init__(self, paths: list[str], parse):
-        self.paths, self.parse = paths, parse
+    class File(InputPartition):
+        def __init__(self, path: str):
+            self.path = path
 
-    def partitions(self):
-        return [_File(p) for p in self.paths]
+    class Reader(DataSourceReader):
+        def __init__(self, paths: list[str]):
+            self.paths = paths
 
-    def read(self, partition):
-        with open(partition.path, encoding="utf-8") as f:
-            yield from self.parse(iter(f))
+        def partitions(self):
+            return [File(p) for p in self.paths]
 
+        def read(self, partition):
+            with open(partition.path, encoding="utf-8") as f:
+                yield from parse(iter(f))
 
-class FragmentSource(DataSource):
-    """Files under a path that all executors see, each read by a user parser in one task."""
+    class Source(DataSource):
+        @classmethod
+        def name(cls) -> str:
+            return f"nestbag_{name}"
 
-    @classmethod
-    def name(cls) -> str:
-        return "nestbag_fragments"
+        def schema(self) -> str:
+            return kind
 
-    def schema(self) -> str:
-        return PARSERS[self.options["parser"]][1]
+        def reader(self, schema) -> DataSourceReader:
+            import os
 
-    def reader(self, schema) -> DataSourceReader:
-        import os
+            path = self.options["path"].removeprefix("file://")
+            inside = sorted(f for f in os.listdir(path) if not f.startswith(("_", "."))) if os.path.isdir(path) else None
+            return Reader([path] if inside is None else [os.path.join(path, f) for f in inside])
 
-        path = self.options["path"].removeprefix("file://")
-        paths = sorted(os.path.join(path, f) for f in os.listdir(path) if not f.startswith(("_", "."))) if os.path.isdir(path) else [path]
-        return _FragmentReader(paths, PARSERS[self.options["parser"]][0])
-
-
-def register_reader(spark: SparkSession) -> None:
-    spark.dataSource.register(FragmentSource)
+    return Source
 
 
 def parse_links(pages: DataFrame, html: str = "html") -> DataFrame:
