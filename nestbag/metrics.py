@@ -94,3 +94,31 @@ def dataset_stats(df: DataFrame) -> dict[str, int]:
 def cores_per_block(spark: SparkSession, blocks: int) -> float:
     """Cores of the session for each input block."""
     return spark.sparkContext.defaultParallelism / max(1, blocks)
+
+
+@dataclass(frozen=True)
+class Volume:
+    """Totals over the stages that ran since a mark."""
+
+    shuffle_bytes: int
+    shuffle_records: int
+    spilled_bytes: int
+    tasks: int
+
+
+def _stages(spark: SparkSession):
+    sc = spark.sparkContext
+    store = sc._jsc.sc().statusStore()
+    none = sc._gateway.new_array(sc._jvm.double, 0)
+    seq = store.stageList(None, False, False, none, None)
+    return [seq.apply(i) for i in range(seq.size())]
+
+
+def shuffle_volume(spark: SparkSession, run: Callable[[], object]) -> Volume:
+    """Shuffle bytes and records written, bytes spilled and tasks of whatever ``run`` executes."""
+    before = {(s.stageId(), s.attemptId()) for s in _stages(spark)}
+    run()
+    spark.sparkContext._jsc.sc().listenerBus().waitUntilEmpty()
+    new = [s for s in _stages(spark) if (s.stageId(), s.attemptId()) not in before]
+    total = lambda f: sum(int(f(s)) for s in new)
+    return Volume(total(lambda s: s.shuffleWriteBytes()), total(lambda s: s.shuffleWriteRecords()), total(lambda s: s.diskBytesSpilled()), total(lambda s: s.numCompleteTasks()))

@@ -172,7 +172,8 @@ def cogroup_join(x: DataFrame, y: DataFrame, kx: Keys, ky: Keys, r: Reducer, *,
             strategy = "preagg"
         else:
             strategy = "stream"
-        if strategy in ("preagg", "stream") and estimated_bytes(y) <= max_broadcast:
+        # Copying the grouped right side spares the shuffle of the left one, which pays when that is the larger.
+        if strategy in ("preagg", "stream") and estimated_bytes(y) <= max_broadcast and estimated_bytes(x) > 2 * estimated_bytes(y):
             strategy = "replicated"
     if stream_left and strategy == "tagged":
         strategy = "stream"

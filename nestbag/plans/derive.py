@@ -33,10 +33,11 @@ Tables = dict[str, DataFrame]
 
 @dataclass
 class Plan:
-    """What was decided, for explain: contraction moves and attached bags."""
+    """What was decided, for explain: contraction moves, attached bags, observed sizes."""
 
     moves: list[str] = field(default_factory=list)
     attached: list[str] = field(default_factory=list)
+    observed: list[tuple[str, float, float]] = field(default_factory=list)  # move, estimated and observed rows
 
 
 @dataclass
@@ -46,6 +47,10 @@ class _Context:
     plan: Plan
     stats: Stats | None = None
     allow_cross: bool = False
+    adaptive: bool = False
+
+    def with_tables(self, tables: Tables) -> "_Context":
+        return _Context(tables, self.cfg, self.plan, None, self.allow_cross, self.adaptive)
 
     def statistics(self) -> Stats:
         if self.stats is None:
@@ -53,13 +58,19 @@ class _Context:
         return self.stats
 
 
-def run_query(text: str, tables: Tables, *, cfg: CostConfig | None = None, plan: Plan | None = None, allow_cross: bool = False, stats: Stats | None = None) -> DataFrame:
+def run_query(text: str, tables: Tables, **options) -> DataFrame:
     """Parse, simplify, derive and lower a query; a record head gives its fields as columns, any other ``value``."""
-    return compile_query(parse(text), tables, cfg=cfg, plan=plan, allow_cross=allow_cross, stats=stats)
+    return compile_query(parse(text), tables, **options)
+
 
+def compile_query(n: A.Node, tables: Tables, *, cfg: CostConfig | None = None, plan: Plan | None = None, allow_cross: bool = False, stats: Stats | None = None, adaptive: bool = False) -> DataFrame:
+    """The lazy frame of a query.
 
-def compile_query(n: A.Node, tables: Tables, *, cfg: CostConfig | None = None, plan: Plan | None = None, allow_cross: bool = False, stats: Stats | None = None) -> DataFrame:
-    ctx = _Context(dict(tables), cfg or CostConfig(), plan if plan is not None else Plan(), stats, allow_cross)
+    ``adaptive`` executes the contraction move by move: each join's result is
+    stored, its rows and bytes replace the estimates, and the next move is
+    chosen from them.
+    """
+    ctx = _Context(dict(tables), cfg or CostConfig(), plan if plan is not None else Plan(), stats, allow_cross, adaptive)
     return _query(n, ctx)
 
 
@@ -70,7 +81,7 @@ def compile_select(n: A.Select, tables: Tables) -> DataFrame:
 def _query(n: A.Node, ctx: _Context) -> DataFrame:
     if isinstance(n, A.Let):
         value = _query(n.value, ctx)
-        return _query(n.body, _Context(ctx.tables | {n.name: value}, ctx.cfg, ctx.plan, None, ctx.allow_cross))
+        return _query(n.body, ctx.with_tables(ctx.tables | {n.name: value}))
     if isinstance(n, A.Scan):
         from nestbag.sources.readers import source
 
@@ -156,11 +167,14 @@ def _frame(q: A.Select, ctx: _Context, leave: set[str] = frozenset()) -> tuple[D
     ordinary = [b for b in binds if not any(_over_tables(x, ctx) for x in A.walk(b.domain))]
     shape = A.Select(q.head, tuple(ordinary), A.conjoin([c for c in plain if A.free(c) <= {b.pattern.name for b in ordinary}]))
     graph = QueryGraph.build(shape, set(ctx.tables), ctx.statistics(), ctx.cfg)
+    domains = {b.pattern.name: b.domain for b in ordinary}
+    filters = _filters(shape)
+    known: dict[tuple, DataFrame] = {}
+    if ctx.adaptive:
+        _contract_adaptively(graph, domains, filters, ctx, known)
     tree = graph.derive(ctx.cfg)
     ctx.plan.moves += graph.moves
-    domains = {b.pattern.name: b.domain for b in ordinary}
-    filters = {v: f for n in [shape] for v, f in _filters(shape).items()}
-    df = _joined(tree, domains, filters, ctx)
+    df = _joined(tree, domains, filters, ctx, known)
     for c in graph.residues:
         df = df.where(column(c, _env(df)))
     # Attach the bags of nested selects whose conditions use this frame.
@@ -190,7 +204,23 @@ def _env(df: DataFrame) -> dict[str, Column]:
     return {c: F.col(f"`{c}`") for c in df.columns}
 
 
-def _joined(tree: tuple, domains: dict[str, A.Node], filters: dict[str, list[A.Node]], ctx: _Context) -> DataFrame:
+def _contract_adaptively(graph: QueryGraph, domains: dict, filters: dict, ctx: _Context, known: dict[tuple, DataFrame]) -> None:
+    """Carry out every move but the last at once, and give its node the size that was observed."""
+    from nestbag.storage import written
+
+    while len(graph.nodes) > 2 and graph.step(ctx.cfg):
+        node = graph.nodes[-1]
+        stored = written(_joined(node.plan, domains, filters, ctx, known), "contracted")
+        known[node.plan] = stored
+        rows = float(stored.count())
+        ctx.plan.observed.append((graph.moves[-1], node.rows, rows))
+        node.rows, node.bytes = max(rows, 1.0), float(min(estimated_bytes(stored), 1 << 50))
+
+
+def _joined(tree: tuple, domains: dict[str, A.Node], filters: dict[str, list[A.Node]], ctx: _Context, known: dict[tuple, DataFrame] | None = None) -> DataFrame:
+    known = known or {}
+    if tree in known:
+        return known[tree]
     how = tree[0]
     if how == "leaf":
         v = tree[1]
@@ -201,13 +231,13 @@ def _joined(tree: tuple, domains: dict[str, A.Node], filters: dict[str, list[A.N
         for f in filters.get(v, []):
             df = df.where(column(f, _env(df)))
         return df
-    left = _joined(tree[1], domains, filters, ctx)
+    left = _joined(tree[1], domains, filters, ctx, known)
     if how == "unnest":
         v = tree[2][1]
         df = left.select("*", F.explode(column(domains[v], _env(left))).alias(v))
         tests = [A.Op("=", (e.left, e.right)) for e in (*tree[3], *tree[4])] + filters.get(v, [])
     else:
-        right = _joined(tree[2], domains, filters, ctx)
+        right = _joined(tree[2], domains, filters, ctx, known)
         on = []
         for e in tree[3]:
             a, b = (e.left, e.right) if A.free(e.left) <= set(left.columns) else (e.right, e.left)
@@ -450,7 +480,7 @@ def _top_select(q: A.Select, ctx: _Context) -> DataFrame:
                 binds.append(A.Bind(b.pattern, A.Var(t)))
             else:
                 binds.append(b)
-        ctx = _Context(tables, ctx.cfg, ctx.plan, None, ctx.allow_cross)
+        ctx = ctx.with_tables(tables)
         q = A.Select(q.head, tuple(binds), q.where, q.group, q.order, q.limit, q.distinct)
     plain = [b for b in q.binds if isinstance(b.domain, A.Select) and _over_tables(b.domain, ctx)]
     if plain:  # a domain that could not be unrolled (distinct, ordered, limited or grouped) is a table of its own
@@ -462,7 +492,7 @@ def _top_select(q: A.Select, ctx: _Context) -> DataFrame:
                 binds.append(A.Bind(b.pattern, A.Var(t)))
             else:
                 binds.append(b)
-        ctx = _Context(tables, ctx.cfg, ctx.plan, None, ctx.allow_cross)
+        ctx = ctx.with_tables(tables)
         q = A.Select(q.head, tuple(binds), q.where, q.group, q.order, q.limit, q.distinct)
     if q.group:
         return _grouped(q, ctx)

@@ -222,3 +222,102 @@ def _(s, d):
 @query("w22_html_links", "SELECT page_id, regexp_extract(html, '<title>([^<]*)</title>', 1) AS title, len(regexp_extract_all(html, 'href=\"([^\"]*)\"', 1))::BIGINT AS n FROM pages")
 def _(s, d):
     return parse_links(t(s, d, "pages")).select("page_id", "title", F.size("links").cast("long").alias("n"))
+
+
+# --- user code --------------------------------------------------------------------------
+
+
+@query("b5_separate_flat_maps", "SELECT o_orderkey, o_totalprice * 2 AS twice FROM orders WHERE o_totalprice > 200000 AND o_orderkey % 2 = 0")
+def _(s, d):
+    """Three flat maps that are not fused: each result is stored before the next reads it."""
+    from nestbag.operators.baselines import separate_flat_maps
+
+    steps = [lambda x: x.where("o_totalprice > 200000"), lambda x: x.where("o_orderkey % 2 = 0"), lambda x: x.select("o_orderkey", (F.col("o_totalprice") * 2).alias("twice"))]
+    return separate_flat_maps(t(s, d, "orders").select("o_orderkey", "o_totalprice"), steps)
+
+
+@query("x_user_monoid", "SELECT l_suppkey, round(sqrt(sum(l_quantity * l_quantity)), 6) AS norm FROM lineitem GROUP BY l_suppkey")
+def _(s, d):
+    """A user aggregate with zero, unit, merge and finish, combined before the shuffle."""
+    from nestbag.operators.aggregates import register_monoid
+    from nestbag.operators.physical import keyed_reduce_combined
+
+    register_monoid("norm", lambda: F.lit(0.0), lambda x: x * x, F.sum, F.sqrt)
+    return keyed_reduce_combined(t(s, d, "lineitem"), "l_suppkey", {"norm": ("norm", F.col("l_quantity"))}).select("l_suppkey", F.round("norm", 6).alias("norm"))
+
+
+@query("x_vectorized_function", "SELECT p_partkey, round(p_retailprice * 1.19, 4) AS gross FROM part")
+def _(s, d):
+    from nestbag.functions import vectorized
+
+    gross = vectorized(lambda x: x * 1.19, "double")
+    return t(s, d, "part").select("p_partkey", F.round(gross("p_retailprice"), 4).alias("gross"))
+
+
+@query("x_sql_function", "SELECT p_partkey, p_size * 10 + 1 AS scaled FROM part")
+def _(s, d):
+    from nestbag.functions import register_sql_function
+
+    register_sql_function(s, "nestbag_scaled", "x INT", "INT", "x * 10 + 1")
+    return t(s, d, "part").select("p_partkey", F.expr("nestbag_scaled(p_size)").alias("scaled"))
+
+
+@query("x_value_to_bag", "SELECT r_regionkey, unnest(range(r_regionkey)) AS i FROM region")
+def _(s, d):
+    from nestbag.functions import value_to_bag
+
+    def spread(frames):
+        import pandas as pd
+
+        for f in frames:
+            rows = [(k, i) for k in f["r_regionkey"] for i in range(k)]
+            yield pd.DataFrame(rows, columns=["r_regionkey", "i"])
+
+    return value_to_bag(t(s, d, "region").select("r_regionkey"), spread, "r_regionkey int, i long")
+
+
+# --- streams, run over what is there ------------------------------------------------------
+
+
+def _events(s, d):
+    from nestbag import streaming as S
+
+    return s.readStream.schema(S.EVENTS).option("pathGlobFilter", "events.parquet").parquet(d)
+
+
+def _name(stem):
+    return f"{stem}_{uuid.uuid4().hex}"
+
+
+@query("x_stream_tumbling", "SELECT event_type, time_bucket(INTERVAL 1 HOUR, ts) AS start, count(*)::BIGINT AS n, max(value) AS top FROM events GROUP BY ALL")
+def _(s, d):
+    from nestbag import streaming as S
+
+    out = S.keyed_reduce_stream(S.with_watermark(_events(s, d)), ["event_type"], {"n": ("count", F.col("event_id")), "top": ("max", F.col("value"))})
+    return S.run_available(out, _name("tumbling")).select("event_type", F.col("window.start").alias("start"), "n", "top")
+
+
+@query("x_stream_dedup", "SELECT DISTINCT event_id FROM events")
+def _(s, d):
+    from nestbag import streaming as S
+
+    e = _events(s, d)
+    return S.run_available(S.dedup(e.unionByName(e)).select("event_id"), _name("dedup"), "append")
+
+
+@query("x_stream_interval_join", "SELECT a.event_id AS a, b.event_id AS b FROM events a JOIN events b ON a.event_type = 'click' AND b.event_type = 'purchase' AND a.user_id = b.user_id AND b.ts >= a.ts AND b.ts <= a.ts + INTERVAL 10 MINUTE")
+def _(s, d):
+    from nestbag import streaming as S
+
+    e = _events(s, d)
+    out = S.interval_join(e.where("event_type = 'click'"), e.where("event_type = 'purchase'"), "user_id")
+    return S.run_available(out.select(F.col("a_event_id").alias("a"), F.col("b_event_id").alias("b")), _name("pairs"), "append")
+
+
+@query("x_stream_static_nesting_join", "SELECT event_id, (SELECT count(*) FROM orders WHERE o_custkey = user_id)::BIGINT AS n FROM events")
+def _(s, d):
+    from nestbag import streaming as S
+
+    o = t(s, d, "orders").select("o_custkey", "o_orderkey")
+    out = S.enrich(_events(s, d), o, "user_id", "o_custkey", bag="os").select("event_id", F.size("os").cast("long").alias("n"))
+    return S.run_available(out, _name("nested"), "append")
