@@ -9,7 +9,7 @@ from dataclasses import dataclass, field
 from pyspark.sql import DataFrame, Observation
 from pyspark.sql import functions as F
 
-from nestbag.storage import shared_root, written
+from nestbag.storage import forget, shared_root, written
 
 
 @dataclass
@@ -41,14 +41,18 @@ def fixpoint(init: DataFrame, step: Callable[[DataFrame], DataFrame], *, limit:
     Each step is one write of the new state; the number of true flags is
     observed in that same job, so the control of the loop costs no pass of its
     own and retried tasks are not counted twice.  An empty result has no true
-    flag.  Only the count reaches the driver.
+    flag.  Only the count reaches the driver.  A state's table is deleted when
+    the next one is stored.
     """
     state, history, began = init, [], time.perf_counter()
+    stored = None
     while True:
         watch = Observation()
         body = step(state).observe(watch, F.count_if(F.coalesce(F.col(flag), F.lit(False))).alias("true"))
         state = materialize(body, how)
         history.append(int(watch.get["true"]))
+        forget(stored)
+        stored = state
         if not history[-1] or limit is not None and len(history) >= limit:
             return FixpointResult(state.drop(flag), len(history), history, not history[-1], time.perf_counter() - began)
         state = state.drop(flag)

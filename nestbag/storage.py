@@ -41,7 +41,21 @@ def written(df: DataFrame, tag: str, partitions: int | None = None) -> DataFrame
     path = f"{shared_root(spark)}/nestbag/{tag}-{uuid.uuid4().hex}"
     out = df if partitions is None else df.coalesce(partitions)
     out.write.option("compression", "zstd").parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
+    back = spark.read.schema(df.schema).parquet(path)
+    back._nestbag_path = path
+    return back
+
+
+def forget(df: DataFrame | None) -> None:
+    """Delete the table behind a frame that ``written`` returned; other frames are left alone.
+
+    For loops, whose older states nothing reads once the next one is stored.
+    """
+    path = getattr(df, "_nestbag_path", None)
+    if path:
+        spark = df.sparkSession
+        at = spark._jvm.org.apache.hadoop.fs.Path(path)
+        at.getFileSystem(spark._jsc.hadoopConfiguration()).delete(at, True)
 
 
 def drop_written(spark: SparkSession) -> None:

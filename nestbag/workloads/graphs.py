@@ -8,6 +8,7 @@ from pyspark.sql.window import Window as W
 
 from nestbag.operators.fixpoint import FixpointResult, fixpoint, materialize
 from nestbag.operators.physical import self_join_reduce
+from nestbag.storage import forget
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -127,10 +128,14 @@ def pagerank(graph: DataFrame, *, damping: float = 0.85, teleport: float = 0.25,
 
         result = fixpoint(base.withColumn("rank", start), step, limit=limit)
     elif plan == "unfused":
+        held: list[DataFrame] = []
 
         def step(state: DataFrame) -> DataFrame:
             spread = state.select(F.explode("adjacent").alias("id"), share.alias("g"))
+            while held:
+                forget(held.pop())
             sums = materialize(spread.groupBy("id").agg(F.sum("g").alias("gain")), tag="sums")
+            held.append(sums)
             return flagged(state.join(sums, "id", "left" if keep_sources else "inner"))
 
         result = fixpoint(base.withColumn("rank", start), step, limit=limit)

@@ -243,3 +243,16 @@ def test_functions(spark):
     assert r[0] == r[1] == 5.0 and r[2] == [1, 2] and [tuple(e) for e in r[3]] == [("a", 2), ("b", 1)]
     register_sql_function(spark, "twice", "x DOUBLE", "DOUBLE", "x * 2")
     assert spark.sql("select twice(4.0)").first()[0] == 8.0
+
+
+def test_loops_leave_one_state_behind(spark):
+    import os
+
+    from nestbag.storage import shared_root
+
+    at = shared_root(spark).removeprefix("file:").replace("//", "/") + "/nestbag"
+    before = set(os.listdir(at)) if os.path.isdir(at) else set()
+    one = spark.createDataFrame([(1,)], "v long")
+    r = fixpoint(one, lambda s: s.select((F.col("v") + 1).alias("v"), (F.col("v") < 5).alias("_changed")))
+    assert r.iterations == 5 and rows(r.df) == ["(6,)"]
+    assert len(set(os.listdir(at)) - before) == 1
