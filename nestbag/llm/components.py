@@ -10,7 +10,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from nestbag.storage import written
+from nestbag.storage import forget, written
 
 
 def _large_star(edges: DataFrame) -> DataFrame:
@@ -41,6 +41,7 @@ def connected_components(edges: DataFrame, tag: str = "components", limit: int =
         state = now.agg(F.count("*"), F.sum(F.xxhash64("a", "b").cast("decimal(38,0)"))).first()
         if state == was or not state[0]:
             return now.select(F.col("a").alias("node"), F.col("b").alias("root"))
-        was = state
-        now = written(_small_star(_large_star(now).distinct()).distinct(), tag)
+        was, old = state, now
+        now = written(_small_star(_large_star(old).distinct()).distinct(), tag)
+        forget(old)
     raise RuntimeError(f"components did not settle in {limit} rounds")
