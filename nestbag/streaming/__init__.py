@@ -82,3 +82,22 @@ def run_to_parquet(df: DataFrame, path: str, checkpoint: str, mode: str = "appen
 
 def run_batches(df: DataFrame, each: Callable[[DataFrame, int], None], checkpoint: str) -> None:
     df.writeStream.foreachBatch(each).option("checkpointLocation", checkpoint).trigger(availableNow=True).start().awaitTermination()
+
+
+def check_streamable(query) -> None:
+    """Refuse a query tree that cannot run on unbounded input: ordering, limits, repetition, or a group's bag that
+    is used other than through mergeable aggregates.  The error says which."""
+    from nestbag.lang import ast as A
+    from nestbag.plans.combine import analyze
+
+    for n in A.walk(query):
+        if isinstance(n, A.Fix):
+            raise ValueError("repetition needs the whole input; it cannot run on a stream")
+        if isinstance(n, A.Select) and (n.order or n.limit is not None):
+            raise ValueError("order and limit need the whole input; they cannot run on a stream")
+        if isinstance(n, A.Select) and n.group:
+            keys = set(A.pattern_vars(n.group.pattern))
+            parts = [n.head, *([n.group.having] if n.group.having else [])]
+            for v in [x for b in n.binds for x in A.pattern_vars(b.pattern) if x not in keys] + ["_group"]:
+                if any(analyze(e, v) is None for e in parts):
+                    raise ValueError(f"the bag of {v} escapes its group; a stream would have to keep it for ever")
