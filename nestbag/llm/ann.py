@@ -22,6 +22,8 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 from pyspark.sql.window import Window as W
 
+from nestbag.llm.arrow import small_batches
+
 
 class Graph:
     """A navigable graph over the rows of ``x`` (distinct vectors, float32)."""
@@ -254,6 +256,6 @@ def search(
                 a = b
 
     schema = T.StructType([T.StructField("query_id", kind), T.StructField("vec_id", kind), T.StructField("score", T.DoubleType())])
-    found = base.unionByName(asked).repartition("shard").sortWithinPartitions("shard", "query", "id").mapInArrow(run, schema)
+    found = small_batches(base.unionByName(asked).repartition("shard").sortWithinPartitions("shard", "query", "id")).mapInArrow(run, schema)
     rank = F.row_number().over(W.partitionBy("query_id").orderBy(F.desc("score"), F.asc_nulls_last("vec_id")))
     return found.distinct().withColumn("rank", rank).where(F.col("rank") <= k).select("query_id", "rank", "vec_id", "score")

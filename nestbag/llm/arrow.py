@@ -6,6 +6,19 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+from pyspark.sql import DataFrame
+
+#: Rows in a batch that goes to Python: whole texts can be long, and a batch is held by the JVM and the worker.
+ROWS_IN_BATCH = 1000
+
+
+def small_batches(df: DataFrame) -> DataFrame:
+    """The frame itself; its session's Arrow batches are limited to ROWS_IN_BATCH (a run-time setting)."""
+    name = "spark.sql.execution.arrow.maxRecordsPerBatch"
+    now = int(df.sparkSession.conf.get(name))
+    if now <= 0 or now > ROWS_IN_BATCH:
+        df.sparkSession.conf.set(name, str(ROWS_IN_BATCH))
+    return df
 
 
 def as_bytes(column: pa.Array) -> list[bytes]:

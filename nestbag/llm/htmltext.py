@@ -18,6 +18,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import types as T
 
+from nestbag.llm.arrow import small_batches
+
 #: Element and class names (fixed values).
 VOID = frozenset("area base br col embed hr img input link meta param source track wbr".split())
 RAW = frozenset("script style textarea title noscript template xmp iframe noembed noframes".split())
@@ -271,4 +273,4 @@ def extract_pages(pages: DataFrame, html_col: str = "html", text_col: str = "tex
             texts = [extract(x) if x else "" for x in batch.column(len(kept)).to_pylist()]
             yield pa.RecordBatch.from_arrays([*batch.columns[: len(kept)], pa.array(texts, pa.string())], names=schema.names)
 
-    return pages.select(*kept, html_col).mapInArrow(run, schema)
+    return small_batches(pages.select(*kept, html_col)).mapInArrow(run, schema)

@@ -18,7 +18,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import types as T
 
-from nestbag.llm.arrow import as_bytes
+from nestbag.llm.arrow import as_bytes, small_batches
 
 _WORD = re.compile(rb"[0-9a-z\x80-\xff]+")
 _MARKUP = re.compile(r"<<(.*?)>>", re.S)
@@ -290,4 +290,4 @@ def scan_licenses(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text
                 found.append([{"label": a, "base": b, "first": c, "end": d} for a, b, c, d in catalogue.find(words)])
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(counts, pa.int64()), pa.array(found, pa.list_(_SPAN))], names=schema.names)
 
-    return docs.select(id_col, text_col).mapInArrow(run, schema)
+    return small_batches(docs.select(id_col, text_col)).mapInArrow(run, schema)

@@ -25,7 +25,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from nestbag.llm.arrow import as_bytes, by_size
+from nestbag.llm.arrow import as_bytes, by_size, small_batches
 from nestbag.storage import written
 
 
@@ -103,7 +103,7 @@ def window_rows(docs: DataFrame, id_col: str, text_col: str, min_words: int) ->
                     names=schema.names,
                 )
 
-    return docs.select(id_col, text_col, F.xxhash64(text_col).alias("text_hash")).mapInArrow(run, schema)
+    return small_batches(docs.select(id_col, text_col, F.xxhash64(text_col).alias("text_hash"))).mapInArrow(run, schema)
 
 
 def repeats(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", *, min_words: int = 50) -> DataFrame:

@@ -18,7 +18,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import types as T
 
-from nestbag.llm.arrow import as_bytes, by_size
+from nestbag.llm.arrow import as_bytes, by_size, small_batches
 
 BLOCK = 576
 RATE = 8000
@@ -506,7 +506,7 @@ def encode_column(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text
                 media = encode_streams([padded(t) for t in texts[a:b]])
                 yield pa.RecordBatch.from_arrays([batch.column(0).slice(a, b - a), pa.array([len(t) for t in texts[a:b]], pa.int64()), pa.array(media, pa.binary())], names=schema.names)
 
-    return docs.select(id_col, text_col).mapInArrow(run, schema)
+    return small_batches(docs.select(id_col, text_col)).mapInArrow(run, schema)
 
 
 def decode_column(media: DataFrame, id_col: str = "doc_id", media_col: str = "media", *, samples_in_block: int = 1 << 16) -> DataFrame:
@@ -529,7 +529,7 @@ def decode_column(media: DataFrame, id_col: str = "doc_id", media_col: str = "me
                         blocks.append(pcm[x : x + samples_in_block])
                 yield pa.RecordBatch.from_arrays([batch.column(0).take(pa.array(owner, pa.int32())), pa.array(firsts, pa.int64()), pa.array(map(len, blocks), pa.int64()), pa.array(blocks, pa.binary())], names=schema.names)
 
-    return media.select(id_col, media_col).mapInArrow(run, schema)
+    return small_batches(media.select(id_col, media_col)).mapInArrow(run, schema)
 
 
 def feature_of(pcm: bytes) -> str:
@@ -559,4 +559,4 @@ def describe_column(media: DataFrame, id_col: str = "doc_id", media_col: str = "
                     pcm[i - a] = x
                 yield pa.RecordBatch.from_arrays([*batch.slice(a, b - a).columns, pa.array(pcm, pa.binary()), pa.array([None if x is None else feature_of(x) for x in pcm], pa.string())], names=schema.names)
 
-    return media.select(kept).mapInArrow(run, schema)
+    return small_batches(media.select(kept)).mapInArrow(run, schema)

@@ -28,7 +28,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from nestbag.llm.arrow import as_bytes, by_size
+from nestbag.llm.arrow import as_bytes, by_size, small_batches
 from nestbag.storage import written
 
 LAST_CLASS = 64
@@ -56,13 +56,13 @@ class WordTokenizer:
 
     The tokenizer never joins across white space and lower-cases, so a text's
     ids are those of its words in turn; each distinct word is encoded once and
-    remembered (two generations of ``remember`` words).  Words of Latin letters
+    remembered until the task ends (two generations of ``remember`` words).  Words of Latin letters
     are split and mapped to bytes here and go straight to the tokenizer's
     model; all others take its whole path.  Texts with the opening of a special
     token are not lower-cased beforehand.
     """
 
-    def __init__(self, path: str, remember: int = 500_000):
+    def __init__(self, path: str, remember: int = 60_000):
         from tokenizers import Tokenizer
 
         self.tokenizer, self.remember = Tokenizer.from_file(path), remember
@@ -87,6 +87,11 @@ class WordTokenizer:
             out.append(ids)
         return b"".join(out)
 
+    def forget(self) -> None:
+        """Give back the memory of the words that were met."""
+        self.known, self.older, self.pieces = {}, {}, {}
+        pa.default_memory_pool().release_unused()
+
     def encode(self, texts: list[bytes], end_id: int) -> list[bytes]:
         """Little-endian 32-bit ids of each text, with ``end_id`` behind."""
         split = [(raw if b"<|" in raw else raw.lower()).split() for raw in texts]
@@ -229,7 +234,7 @@ def pack_documents(
         for batch in batches:
             kinds = [batch.schema.field(0).type, pa.int64(), pa.binary(), pa.int64(), pa.int64(), pa.int64(), pa.int32(), pa.int32(), pa.int64()]
             owners, texts = batch.column(0).to_pylist(), as_bytes(batch.column(1))
-            for a, b in by_size(texts):
+            for a, b in by_size(texts, 4 << 20):
                 rows = []
                 for owner, ids in zip(owners[a:b], _tokenizer(path).encode(texts[a:b], end_id)):
                     n = len(ids) // 4
@@ -239,8 +244,9 @@ def pack_documents(
         if kinds:
             rows = [(owner, start, ids, n, None, None, worker, k, i) for k, held in fill.open.items() for i, (owner, start, ids, n) in enumerate(held)]
             yield _batch(rows, kinds, first.names)
+            _tokenizer(path).forget()
 
-    packed = written(docs.select(id_col, text_col).mapInArrow(run, first), "packing")
+    packed = written(small_batches(docs.select(id_col, text_col)).mapInArrow(run, first), "packing")
     second = _schema(id_col, kind, ("sequence_id", T.LongType()), ("offset", T.LongType()))
 
     def refill(table: pa.Table) -> pa.Table:

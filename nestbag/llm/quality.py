@@ -19,7 +19,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from nestbag.llm.arrow import as_bytes
+from nestbag.llm.arrow import as_bytes, small_batches
 
 FEATURES = (
     "log words", "mean word length", "upper-case share", "symbol share", "exclamation share", "bar words", "vocabulary",
@@ -136,7 +136,7 @@ def fit_ranker(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_
             x = [features(t) for t in as_bytes(batch.column(1))]
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(x, pa.list_(pa.float64()))], names=["label", "x"])
 
-    got = docs.select(id_col, text_col).join(F.broadcast(sample), id_col).select("label", text_col).mapInArrow(run, "label int, x array<double>").limit(2 * max_rows).toArrow()
+    got = small_batches(docs.select(id_col, text_col).join(F.broadcast(sample), id_col).select("label", text_col)).mapInArrow(run, "label int, x array<double>").limit(2 * max_rows).toArrow()
     x = np.array(got.column("x").to_pylist(), dtype=float).reshape(-1, len(FEATURES))
     y = got.column("label").to_numpy()
     order = np.lexsort((*x.T, y))  # arrival order must not matter
@@ -159,4 +159,4 @@ def score_documents(docs: DataFrame, ranker: Ranker, text_col: str = "text") ->
             score = ranker.score(np.array([features(t) for t in texts]).reshape(-1, len(FEATURES)))
             yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(score), pa.array((score >= 0.5).astype(np.int32))], names=[*kept, "score", "predicted"])
 
-    return docs.select(kept).mapInArrow(run, schema)
+    return small_batches(docs.select(kept)).mapInArrow(run, schema)

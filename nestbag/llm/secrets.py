@@ -21,7 +21,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import types as T
 
-from nestbag.llm.arrow import as_bytes
+from nestbag.llm.arrow import as_bytes, small_batches
 
 _CANDIDATE = re.compile(rb"(?<![A-Za-z0-9_+/=\-])[A-Za-z0-9_+/=\-]{20,}|-----BEGIN [A-Z ]*PRIVATE KEY-----")
 _WORD = re.compile(rb"[A-Za-z0-9_]+")
@@ -344,4 +344,4 @@ def scan_secrets(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
                 names=schema.names,
             )
 
-    return docs.select(*dict.fromkeys(columns)).mapInArrow(run, schema)
+    return small_batches(docs.select(*dict.fromkeys(columns))).mapInArrow(run, schema)

@@ -28,7 +28,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from nestbag.llm.arrow import as_bytes, by_size, fixed_width, to_binary
+from nestbag.llm.arrow import as_bytes, by_size, fixed_width, small_batches, to_binary
 from nestbag.llm.components import connected_components
 from nestbag.storage import written
 
@@ -128,7 +128,7 @@ def with_fingerprints(docs: DataFrame, id_col: str = "doc_id", text_col: str = "
             if parts:
                 yield pa.RecordBatch.from_arrays([batch.column(0), to_binary(np.concatenate(parts))], names=[id_col, "fp"])
 
-    return docs.select(id_col, text_col).mapInArrow(run, T.StructType([T.StructField(id_col, kind), T.StructField("fp", T.BinaryType())]))
+    return small_batches(docs.select(id_col, text_col)).mapInArrow(run, T.StructType([T.StructField(id_col, kind), T.StructField("fp", T.BinaryType())]))
 
 
 # --- index keys -------------------------------------------------------------
@@ -272,7 +272,7 @@ def links(index: DataFrame, n_bytes: int, distance: int, least: int) -> DataFram
             keys, x = keys[cut:], x[cut:]
         yield from solved(keys, x)
 
-    return index.repartition("key").sortWithinPartitions("key").mapInArrow(run, "a binary, b binary")
+    return small_batches(index.repartition("key").sortWithinPartitions("key")).mapInArrow(run, "a binary, b binary")
 
 
 def near_duplicates(
