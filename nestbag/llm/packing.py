@@ -62,7 +62,7 @@ class WordTokenizer:
     token are not lower-cased beforehand.
     """
 
-    def __init__(self, path: str, remember: int = 60_000):
+    def __init__(self, path: str, remember: int = 250_000):
         from tokenizers import Tokenizer
 
         self.tokenizer, self.remember = Tokenizer.from_file(path), remember
