@@ -175,12 +175,18 @@ def index_rows(prints: DataFrame, sets: list[tuple[int, ...]], deeper: dict[int,
 
     A list of more than ``hot`` fingerprints is cut into finer lists by the
     position sets in ``deeper``; a pair that reaches the match count also
-    shares one of those.  Only the keys of such lists are counted out first.
+    shares one of those.  Without ``deeper`` it is dealt into parts, and every
+    two parts make a list, so each pair still meets.  Only the keys of such
+    lists are counted out first.
     """
     pairs = [F.struct(F.lit(i).alias("set"), _key(i, s).alias("key")) for i, s in enumerate(sets)]
     rows = prints.select("fp", F.explode(F.array(*pairs)).alias("x")).select("fp", "x.set", "x.key")
     if not deeper:
-        return rows.select("key", "fp")
+        large = rows.groupBy("key").count().where(F.col("count") > hot).select("key", F.ceil(2 * F.col("count") / hot).cast("int").alias("parts"))
+        own = F.pmod(F.xxhash64(F.lit("part"), "fp"), F.col("parts")).cast("int")
+        met = F.transform(F.sequence(F.lit(0), F.col("parts") - 1), lambda q: F.xxhash64("key", F.least("own", q), F.greatest("own", q)))
+        dealt = rows.join(large, "key", "left").withColumn("own", own)
+        return dealt.select(F.explode(F.when(F.col("parts").isNull(), F.array("key")).otherwise(met)).alias("key"), "fp")
     large = rows.groupBy("key").count().where(F.col("count") > hot).select("key", F.lit(True).alias("large"))
     finer = None
     for i, more in deeper.items():
@@ -309,7 +315,7 @@ def near_duplicates(
         deeper = guaranteed_deeper(sets, n_bytes, distance)
         least = n_bytes - distance
     else:
-        deeper = {i: [(p,) for p in range(n_bytes) if p not in s][:6] for i, s in enumerate(sets)}
+        deeper = None
         least = 1 if least is None else least
     found = links(index_rows(nodes.select("fp"), sets, deeper, hot), n_bytes, distance, least)
     groups = connected_components(found, "simhash-links").select(F.col("node").alias("fp"), "root")
@@ -321,12 +327,9 @@ def near_duplicates(
 def pipeline_sets(rows: int) -> list[tuple[int, ...]]:
     """Position sets for 256-bit fingerprints and a similarity of 0.8.
 
-    Pairs of Jaccard similarity 0.8 differ in 15 % of their bits (39 of 256,
-    give or take 6: a distance of 50 finds 97 in 100 of them and more of nearer
-    ones, while unrelated texts differ in 128), so a byte agrees with probability 0.27 and a set of s bytes with 0.27 ** s.  Two-byte
-    sets suffice up to about a million documents (60 sets miss about 1 % of
-    such pairs); larger inputs need longer keys and more of them for lists of
-    bounded length.
+    They lose pairs, the more the longer the keys; the pipeline does not use
+    them (see ``shingles.near_copies``, which loses none).  A byte of a pair of
+    similarity 0.8 agrees with probability 0.27, a set of s bytes with 0.27 ** s.
     """
     size, count = (2, 60) if rows < 1 << 20 else (3, 220) if rows < 1 << 28 else (4, 800)
     return drawn_sets(32, size, count)
