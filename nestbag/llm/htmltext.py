@@ -27,12 +27,14 @@ BLOCKS = frozenset(
     "address article aside blockquote body caption center dd details dialog dir div dl dt fieldset figcaption figure footer form h1 h2 h3 h4 h5 h6 header hgroup hr html li main menu nav ol p pre section summary table tbody td tfoot th thead tr ul".split()
 )
 CLOSES_P = BLOCKS - frozenset("body caption html tbody td tfoot th thead tr".split())
-DROPPED = frozenset("script style noscript template head title nav footer aside form button select option textarea input label iframe object embed svg canvas audio video map dialog menu math noembed noframes xmp".split())
+DROPPED = frozenset("script style noscript template head title nav footer aside form button select option textarea input label iframe object embed svg canvas audio video map dialog menu annotation annotation-xml noembed noframes xmp".split())
 DROPPED_ROLES = frozenset("navigation banner complementary contentinfo search dialog alert alertdialog menu menubar toolbar note form status tooltip".split())
 DROPPED_NAMES = frozenset(
     "ad ads adv advert adverts advertisement advertising adsense banner breadcrumb breadcrumbs comment comments commentlist cookie cookies consent disqus footer gdpr masthead menu menus modal nav navbar navigation newsletter notice notices overlay pager pagination paywall popup promo promoted promotion recommended related respond share sharebar sharing shoutbox sidebar sidebars sitemap skip social sponsor sponsored sponsors subscribe subscription toolbar topbar widget widgets login signup alert banners replies reactions".split()
 )
 WANTED_NAMES = frozenset("article body content entry main post story text blog page hentry column".split())
+#: In a class of several words these say how a page is laid out, not what the element holds.
+MODIFIERS = frozenset("has no with without is open closed enabled disabled".split())
 SCORED = frozenset("p pre td blockquote li dd h1 h2 h3 h4 h5 h6 div section article".split())
 
 _TAG = re.compile(r"<!--.*?(?:-->|$)|<!\[CDATA\[.*?(?:\]\]>|$)|<[!?][^>]*(?:>|$)|<(/?)([a-zA-Z][^\s/>]*)((?:[^>\"']|\"[^\"]*\"|'[^']*')*)(?:>|$)", re.S)
@@ -120,9 +122,12 @@ def _attributes(node: Node) -> dict[str, str]:
     return {m[1].lower(): html.unescape((m[2] or "").strip("\"'")) for m in _ATTRIBUTE.finditer(node.attributes)} if node.attributes.strip(" /") else {}
 
 
-def dropped(node: Node) -> bool:
-    """Menus, page headers and footers, sidebars, notices, adverts, forms, comments, and whatever is hidden."""
-    if node.tag in DROPPED:
+def dropped(node: Node, holder: bool = False) -> bool:
+    """Menus, page headers and footers, sidebars, notices, adverts, forms, comments, and whatever is hidden.
+
+    A ``holder`` of the page's article stays, whatever its class is and also if it is a form.
+    """
+    if node.tag in DROPPED and not (holder and node.tag == "form"):
         return True
     inside = node
     while inside is not None and inside.tag not in ("article", "main"):
@@ -138,6 +143,8 @@ def dropped(node: Node) -> bool:
         return True
     if node.tag in ("html", "body", "article", "main", "p", "h1", "h2", "h3"):
         return node.tag == "article" and bool({"comment", "comments", "reply"} & _names(a))
+    if holder:
+        return False
     names = _names(a)
     if names & DROPPED_NAMES:
         return not (names & WANTED_NAMES) or bool(names & {"comment", "comments", "sidebar", "footer", "nav", "menu", "ad", "ads", "advert", "related", "share"})
@@ -145,16 +152,36 @@ def dropped(node: Node) -> bool:
 
 
 def _names(a: dict[str, str]) -> set[str]:
-    return {w.lower() for w in _NAME.findall(a.get("class", "") + " " + a.get("id", ""))}
+    out = set()
+    for token in (a.get("class", "") + " " + a.get("id", "")).split():
+        words = {w.lower() for w in _NAME.findall(token)}
+        if len(words) == 1 or not words & MODIFIERS:
+            out |= words
+    return out
+
+
+def _holds(node: Node, sizes: dict[int, int], articles: set[int], inside: bool = False) -> int:
+    """Characters of paragraphs below each node; the nodes that hold an article or main element (not a comment)."""
+    inside = inside or node.tag in ("p", "pre")
+    total = 0
+    for x in node.children:
+        if isinstance(x, str):
+            total += len(x.strip()) if inside else 0
+        elif x.tag not in DROPPED or x.tag == "form":
+            total += _holds(x, sizes, articles, inside)
+            if id(x) in articles or x.tag in ("article", "main") and not dropped(x):
+                articles.add(id(node))
+    sizes[id(node)] = total
+    return total
 
 
-def _prune(node: Node) -> None:
+def _prune(node: Node, holders: frozenset[int] | set[int] = frozenset()) -> None:
     kept = []
     for x in node.children:
         if isinstance(x, str):
             kept.append(x)
-        elif not dropped(x):
-            _prune(x)
+        elif not dropped(x, id(x) in holders):
+            _prune(x, holders)
             kept.append(x)
     node.children = kept
 
@@ -225,7 +252,10 @@ def _measure(node: Node, sizes: dict[int, tuple[int, int]], scored: list[Node])
 def extract(page: str) -> str:
     """The article's text: blocks in page order, joined by line feeds."""
     root = parse(page)
-    _prune(root)
+    prose: dict[int, int] = {}
+    holders: set[int] = set()
+    total = _holds(root, prose, holders)
+    _prune(root, holders | {x for x, n in prose.items() if 2 * n > total})
     sizes: dict[int, tuple[int, int]] = {}
     scored: list[Node] = []
     _measure(root, sizes, scored)

@@ -2,7 +2,7 @@
 
 import numpy as np
 
-from nestbag.llm import simhash
+from nestbag.llm import htmltext, simhash
 
 
 def test_long_lists_of_drawn_sets_lose_no_pair(spark):
@@ -16,3 +16,17 @@ def test_long_lists_of_drawn_sets_lose_no_pair(spark):
     names = [r.tobytes() for r in x]
     assert len(lists) > 1
     assert all(any(a in m and b in m for m in lists.values()) for a in names for b in names)
+
+
+BODY = "<p>The first paragraph, with commas, is long enough to count as prose here.</p><p>The second one, also long, goes on about the same thing for a while.</p>"
+
+
+def test_wrappers_of_the_article_stay():
+    whole = htmltext.extract(f"<body><div>{BODY}</div></body>")
+    assert whole.count("\n") == 1
+    for name in ("site-content has-sidebar", "content with-sidebar", "page no-ads", "post-comments-open", "layout-sidebar-left"):
+        assert htmltext.extract(f'<body><div class="{name}"><div>{BODY}</div></div></body>') == whole, name
+    assert htmltext.extract(f"<body><form><div>{BODY}</div></form></body>") == whole
+    assert htmltext.extract("<body><article><p>Here <math><mi>x</mi></math> is a number, and the text goes on.</p></article></body>").startswith("Here x is")
+    side = '<div class="sidebar"><p>Some links, and more.</p></div><form><p>Your name</p></form>'
+    assert htmltext.extract(f'<body><div class="content has-sidebar"><article>{BODY}</article>{side}</div></body>') == whole
