@@ -220,11 +220,11 @@ def search(
     shards = max(1, round(n / rows_in_shard))
     kind = embeddings.schema[id_col].dataType
     by_vector = W.partitionBy("v").orderBy(F.col("id").asc_nulls_last())
-    shard = F.size("v") * F.lit(1 << 24) + F.pmod(F.xxhash64("v"), F.lit(shards)).cast("int")
+    shard = F.size("v").cast("long") * F.lit(1 << 24) + F.pmod(F.xxhash64("v"), F.lit(shards))
     base = rows.withColumn("n", F.row_number().over(by_vector)).where(F.col("n") <= k + 1).select(shard.alias("shard"), F.lit(0).alias("query"), "id", "v")
     asked = rows.where((F.col("id") % 20 == 0) if is_query is None else is_query)
     each = F.explode(F.sequence(F.lit(0), F.lit(shards - 1)))
-    asked = asked.select("id", "v", each.alias("s")).select((F.size("v") * F.lit(1 << 24) + F.col("s")).alias("shard"), F.lit(1).alias("query"), "id", "v")
+    asked = asked.select("id", "v", each.alias("s")).select((F.size("v").cast("long") * F.lit(1 << 24) + F.col("s")).alias("shard"), F.lit(1).alias("query"), "id", "v")
 
     def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         now, built = None, None

@@ -125,7 +125,7 @@ def fit_ranker(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_
 
     The rows are those whose ids hash lowest, so the sample is the same in
     every run.  Null labels and null ids are skipped; an id labelled twice
-    counts twice.  The sample (an id and a label a row) bounds what is
+    counts twice, and of the rows of one id that with the least text hash counts.  The sample (an id and a label a row) bounds what is
     broadcast and what reaches the driver.
     """
     rows = labels.select(id_col, F.col(label_col).cast("int").alias("label")).where(F.col(id_col).isNotNull() & F.col("label").isin(0, 1) & ~held_out(id_col))
@@ -136,7 +136,10 @@ def fit_ranker(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_
             x = [features(t) for t in as_bytes(batch.column(1))]
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(x, pa.list_(pa.float64()))], names=["label", "x"])
 
-    got = small_batches(docs.select(id_col, text_col).join(F.broadcast(sample), id_col).select("label", text_col)).mapInArrow(run, "label int, x array<double>").limit(2 * max_rows).toArrow()
+    asked = F.broadcast(sample.select(id_col).distinct())
+    one = docs.select(id_col, text_col).join(asked, id_col, "left_semi").groupBy(id_col).agg(F.min(F.struct(F.xxhash64(text_col).alias("hash"), text_col)).alias("least"))
+    texts = one.join(F.broadcast(sample), id_col).select("label", F.col(f"least.{text_col}").alias(text_col))
+    got = small_batches(texts).mapInArrow(run, "label int, x array<double>").toArrow()
     x = np.array(got.column("x").to_pylist(), dtype=float).reshape(-1, len(FEATURES))
     y = got.column("label").to_numpy()
     order = np.lexsort((*x.T, y))  # arrival order must not matter

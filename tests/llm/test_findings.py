@@ -2,7 +2,7 @@
 
 import numpy as np
 
-from nestbag.llm import htmltext, simhash
+from nestbag.llm import ann, htmltext, quality, simhash
 
 
 def test_long_lists_of_drawn_sets_lose_no_pair(spark):
@@ -30,3 +30,18 @@ def test_wrappers_of_the_article_stay():
     assert htmltext.extract("<body><article><p>Here <math><mi>x</mi></math> is a number, and the text goes on.</p></article></body>").startswith("Here x is")
     side = '<div class="sidebar"><p>Some links, and more.</p></div><form><p>Your name</p></form>'
     assert htmltext.extract(f'<body><div class="content has-sidebar"><article>{BODY}</article>{side}</div></body>') == whole
+
+
+def test_a_hot_id_does_not_change_the_ranking(spark):
+    ids = [i for i in range(200)]
+    docs = spark.createDataFrame([(i, ("good text of words " if i % 2 else "!!! *** 111 ") * (3 + i % 7)) for i in ids], "doc_id long, text string")
+    labels = spark.createDataFrame([(i, i % 2) for i in ids], "doc_id long, quality int")
+    hot = docs.unionByName(docs.where("doc_id < 4").crossJoin(spark.range(200)).select("doc_id", "text"))
+    assert quality.fit_ranker(hot, labels, max_rows=60) == quality.fit_ranker(docs, labels, max_rows=60)
+
+
+def test_long_vectors_are_searched(spark):
+    rng = np.random.default_rng(1)
+    rows = [(i, rng.normal(size=160).astype(float).tolist()) for i in range(40)]
+    got = ann.search(spark.createDataFrame(rows, "vec_id long, vec array<float>"), vector_col="vec").collect()
+    assert {r["query_id"] for r in got} == {0, 20} and len(got) == 40
