@@ -2,23 +2,33 @@
 
 from __future__ import annotations
 
-from collections.abc import Iterator
+from collections.abc import Iterable, Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
 
-#: Rows in a batch that goes to Python: whole texts can be long, and a batch is held by the JVM and the worker.
-ROWS_IN_BATCH = 1000
+#: Rows and bytes of a piece that an operator works on at once; Spark's own batches may be larger (64 MB by default).
+ROWS_IN_PIECE, BYTES_IN_PIECE = 1000, 8 << 20
 
 
-def small_batches(df: DataFrame) -> DataFrame:
-    """The frame itself; its session's Arrow batches are limited to ROWS_IN_BATCH (a run-time setting)."""
-    name = "spark.sql.execution.arrow.maxRecordsPerBatch"
-    now = int(df.sparkSession.conf.get(name))
-    if now <= 0 or now > ROWS_IN_BATCH:
-        df.sparkSession.conf.set(name, str(ROWS_IN_BATCH))
-    return df
+def pieces(batches: Iterable[pa.RecordBatch], rows: int = ROWS_IN_PIECE, limit: int = BYTES_IN_PIECE) -> Iterator[pa.RecordBatch]:
+    """The batches, sliced without copying to ``rows`` rows and about ``limit`` bytes; a larger row stands alone."""
+    for batch in batches:
+        a, n = 0, batch.num_rows
+        while a < n:
+            size = min(rows, n - a)
+            while size > 1 and batch.slice(a, size).nbytes > limit:
+                size //= 2
+            yield batch.slice(a, size)
+            a += size
+
+
+def own_name(taken: Iterable[str], name: str) -> str:
+    """``name`` with underscores behind until no column in ``taken`` is called so (Spark's names ignore case)."""
+    lower = {x.lower() for x in taken}
+    while name.lower() in lower:
+        name += "_"
+    return name
 
 
 def as_bytes(column: pa.Array) -> list[bytes]:

@@ -45,3 +45,48 @@ def test_long_vectors_are_searched(spark):
     rows = [(i, rng.normal(size=160).astype(float).tolist()) for i in range(40)]
     got = ann.search(spark.createDataFrame(rows, "vec_id long, vec array<float>"), vector_col="vec").collect()
     assert {r["query_id"] for r in got} == {0, 20} and len(got) == 40
+
+
+def test_scores_choose_the_container_on_pages_without_semantic_tags():
+    prose = "<p>%s, with commas, and with enough words, to be read as prose by anyone who looks.</p>"
+    story, aside = "".join(prose % f"Story {i}" for i in range(6)), prose % "Other"
+    page = f"<body><div id=a><p>Short.</p></div><div id=b>{story}</div><div id=c><p>Links <a href=x>one, two, three, four, five, six, seven</a></p></div></body>"
+    text = htmltext.extract(page)
+    assert [x.split(",")[0] for x in text.split("\n")] == [f"Story {i}" for i in range(6)]
+    text = htmltext.extract(f"<body><div id=a>{story}{story}</div><div id=b><p>Short.</p></div></body>")
+    assert text.count("Story") == 12 and "Short" not in text
+
+
+def test_a_declared_article_wins_only_by_its_points():
+    prose = "<p>%s, with commas, and with enough words, to be read as prose by anyone who looks.</p>"
+    teaser = "<article><p>See <a href=x>this, that, and a lot more of it, all in one link</a></p></article>"
+    story = "".join(prose % f"Story {i}" for i in range(6))
+    assert htmltext.extract(f"<body>{teaser}<div>{story}</div></body>").count("Story") == 6
+    assert "this, that" not in htmltext.extract(f"<body>{teaser}<div>{story}</div></body>")
+    assert htmltext.extract(f"<body><article><header><h1>Title</h1></header><div><div>{story}</div></div></article><div>x</div></body>").startswith("Title\nStory 0")
+
+
+def test_words_inside_class_names_drop_nothing():
+    for name in ("social-history", "ad-hoc story", "navigational-charts", "comment-theory", "header-files"):
+        page = f'<body><article><h1>T</h1><p>One, two, three.</p><div class="{name}"><p>Kept, all of it.</p></div></article></body>'
+        assert "Kept, all of it." in htmltext.extract(page), name
+    for name in ("ad", "site-footer", "mainNav", "sidebar left", "related-posts", "cookie_banner", "comments-list"):
+        page = f'<body><article><h1>T</h1><p>One, two, three.</p><div class="{name}"><p>Gone, all of it.</p></div></article></body>'
+        assert "Gone" not in htmltext.extract(page), name
+
+
+def test_deep_pages_are_read_like_flat_ones():
+    prose = "<p>Some text, and more of it, goes on here, long enough to be prose. It ends.</p>"
+    for depth in (10, 1000, 50_000):
+        page = "<body>" + "<div>" * depth + f"<nav>menu</nav><form><p>your name</p></form>{prose}{prose}" + "</div>" * depth + "<footer>foot</footer></body>"
+        assert htmltext.extract(page) == "\n".join(["Some text, and more of it, goes on here, long enough to be prose. It ends."] * 2)
+
+
+def test_pages_with_nulls_ties_and_nothing(spark):
+    half = "<div>" + "<p>The same points, the same size.</p>" * 3 + "</div>"
+    rows = [(1, "u", f"<body>{half}{half}</body>", "k"), (1, "u", None, None), (2, None, "", "k"), (None, "v", "no markup, at all", "k"), (3, "w", "x" * 300_000, "k")]
+    pages = spark.createDataFrame(rows, "page_id long, url string, html string, text string")
+    got = htmltext.extract_pages(pages).collect()
+    by = {(r["page_id"], r["url"]): r["text"] for r in got if r["text"]}
+    assert len(got) == 5 and by[1, "u"].count("\n") == 5 and by[None, "v"] == "no markup, at all" and len(by[3, "w"]) == 300_000
+    assert htmltext.extract_pages(pages.limit(0)).count() == 0
