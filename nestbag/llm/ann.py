@@ -5,7 +5,8 @@ in batches: a greedy beam search on the graph so far proposes neighbours, and
 relaxed distance pruning keeps those that no kept neighbour lies ``relax``
 times closer to, so edges stay diverse.  Reverse edges are added and pruned
 the same way.  Every query is beam-searched in every shard and the shards'
-best are merged with exact scores.
+best are merged with exact scores.  Graphs are built once and stored; the search
+is dealt to tasks by shard and by part of the queries.
 
 Largest inner products are found by distances: a vector of norm r gets one more
 coordinate sqrt(max r^2 - r^2), after which nearer means larger product.
@@ -13,6 +14,8 @@ coordinate sqrt(max r^2 - r^2), after which nearer means larger product.
 
 from __future__ import annotations
 
+import pickle
+import zlib
 from collections.abc import Iterable, Iterator
 
 import numpy as np
@@ -22,7 +25,8 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 from pyspark.sql.window import Window as W
 
-from nestbag.llm.arrow import small_batches
+from nestbag.llm.arrow import pieces
+from nestbag.storage import written
 
 
 class Graph:
@@ -38,6 +42,8 @@ class Graph:
         self.edges = np.full((n, 2 * degree), -1, np.int32)
         self.count = np.zeros(n, np.int32)
         order = np.random.default_rng(seed).permutation(n).astype(np.int32)
+        self.ring = np.empty(n, np.int32)  # one more edge from each node to the next to come: every node can be reached
+        self.ring[order] = np.roll(order, -1)
         first = order[: min(n, 128)]
         d = self._between(self.x[first], np.broadcast_to(first, (len(first), len(first))))
         np.fill_diagonal(d, np.inf)
@@ -50,6 +56,16 @@ class Graph:
             self._link(points, self._prune(points, ids, d))
             done += len(points)
 
+    @staticmethod
+    def stored(x: np.ndarray, edges: np.ndarray, ring: np.ndarray, entries: np.ndarray, degree: int) -> "Graph":
+        """A graph that was built before."""
+        g = Graph.__new__(Graph)
+        norms = np.einsum("ij,ij->i", x, x, dtype=np.float64)
+        g.x = np.concatenate((x, np.sqrt(np.maximum(norms.max() - norms, 0))[:, None]), axis=1).astype(np.float32)
+        g.sq = np.einsum("ij,ij->i", g.x, g.x)
+        g.edges, g.ring, g.entries, g.degree = edges, ring, entries, degree
+        return g
+
     def _between(self, q: np.ndarray, ids: np.ndarray) -> np.ndarray:
         """Squared distances less each query's own square: (queries, ids a query)."""
         return self.sq[ids] - 2 * np.matmul(self.x[ids], q[:, :, None])[:, :, 0]
@@ -82,8 +98,10 @@ class Graph:
             r, c = np.nonzero(pick)
             opened[rows[r], c] = True
             slot = turn[live][r, c] - 1
-            nb = np.full((len(rows), wide, self.edges.shape[1]), -1, np.int32)
-            nb[r, slot] = self.edges[ids[rows[r], c]]
+            nb = np.full((len(rows), wide, self.edges.shape[1] + 1), -1, np.int32)
+            at = ids[rows[r], c]
+            nb[r, slot, :-1] = self.edges[at]
+            nb[r, slot, -1] = self.ring[at]
             nb = nb.reshape(len(rows), -1)
             nb[(nb < 0) | seen[rows[:, None], nb]] = n
             nb.sort(axis=1)
@@ -159,27 +177,36 @@ class Graph:
 
 
 class Shard:
-    """The graph of one shard's distinct vectors and the rows that hold each of them."""
+    """The graph of one shard's distinct vectors and the ids that hold each of them."""
+
+    def __init__(self, x: np.ndarray, rows: list[list], graph: Graph):
+        self.x, self.rows, self.graph = x, rows, graph
+
+    @staticmethod
+    def build(ids: list, vectors: np.ndarray, **options) -> "Shard":
+        x, of = np.unique(vectors, axis=0, return_inverse=True)
+        order = np.argsort(of, kind="stable")
+        cuts = np.searchsorted(of[order], np.arange(len(x) + 1))
+        rows = [list(dict.fromkeys(ids[j] for j in order[a:b])) for a, b in zip(cuts[:-1], cuts[1:])]
+        return Shard(x, rows, Graph(_scaled(x), **options))
+
+    def dump(self) -> bytes:
+        g = self.graph
+        return pickle.dumps((self.x, self.rows, g.edges, g.ring, g.entries, g.degree), protocol=5)
 
-    def __init__(self, ids: list, vectors: np.ndarray, small: int = 512, **options):
-        self.x, self.of = np.unique(vectors, axis=0, return_inverse=True)
-        order = np.argsort(self.of, kind="stable")
-        cuts = np.searchsorted(self.of[order], np.arange(len(self.x) + 1))
-        self.rows = [[ids[j] for j in order[a:b]] for a, b in zip(cuts[:-1], cuts[1:])]
-        self.wide = self.x.astype(np.float64)
-        self.graph = Graph(self.x, **options) if len(self.x) > small else None
+    @staticmethod
+    def load(blob: bytes) -> "Shard":
+        x, rows, *graph = pickle.loads(blob)
+        return Shard(x, rows, Graph.stored(_scaled(x), *graph))
 
     def nearest(self, q: np.ndarray, k: int, beam: int) -> list[list[tuple[float, object]]]:
-        """For each query up to ``k`` (score, id) pairs besides its own, best first; ties by id."""
-        q64 = q.astype(np.float64)
-        if self.graph is None:
-            found = np.broadcast_to(np.arange(len(self.x)), (len(q), len(self.x)))
-        else:
-            found = self.graph.search(np.concatenate((q, np.zeros((len(q), 1), q.dtype)), axis=1), beam)[0]
+        """For each query up to ``k`` (score, id) pairs besides its own, and all that tie with the last; best first, ties by id."""
+        scaled = (q / np.abs(q).max(1, keepdims=True)).astype(np.float32)
+        found = self.graph.search(np.concatenate((scaled, np.zeros((len(q), 1), np.float32)), axis=1), max(beam, k + 1))[0]
         out = []
-        for v, ids in zip(q64, found):
+        for v, ids in zip(q, found):
             ids = ids[ids >= 0]
-            score = (self.wide[ids] * v).sum(1)
+            score = (self.x[ids] * v).sum(1)
             top = np.argsort(-score, kind="stable")[: k + 1]
             floor = score[top[-1]] if len(top) else 0
             pairs = [(float(score[i]), r) for i in np.flatnonzero(score >= floor) for r in self.rows[ids[i]]]
@@ -188,6 +215,11 @@ class Shard:
         return out
 
 
+def _scaled(x: np.ndarray) -> np.ndarray:
+    """Single precision of a size that its squares fit; one factor for all vectors changes no order."""
+    return (x / np.abs(x).max()).astype(np.float32)
+
+
 def usable(vector: str) -> Column:
     """Vectors that are not null, have no null or non-finite component and are not all zero."""
     bad = F.exists(vector, lambda x: x.isNull() | F.isnan(x) | (F.abs(x) == float("inf")))
@@ -202,60 +234,92 @@ def search(
     is_query: Column | None = None,
     k: int = 20,
     rows_in_shard: int = 8192,
+    queries_in_part: int = 512,
     degree: int = 32,
     beam: int = 64,
-    search_beam: int = 96,
+    search_beam: int = 256,
 ) -> DataFrame:
     """(query_id, rank int from 1, vec_id, score double): each query's ``k`` nearest rows but its own.
 
-    Queries are the rows where ``is_query`` holds (id divisible by 20 unless
-    given); candidates are all rows.  Rows that are not ``usable`` take no part;
-    vectors are only compared with those of equal length.  Equal vectors are one
-    node; of each the k + 1 smallest ids are kept, which is all that a result of
-    k can hold, so a vector that many rows share does not grow its shard.
-    Repeated ids are one row each; a null id never is a query.
+    Queries are the rows where ``is_query`` holds (on columns ``id`` and ``v``;
+    id divisible by 20 unless given); candidates are all rows.  Rows that are
+    not ``usable`` take no part; vectors are only compared with those of equal
+    length.  Rows that are equal in id and vector count once; an id that stands
+    with several vectors is a candidate, and a query, with each of them.  Equal
+    vectors are one node; of each the k + 1 smallest ids are kept, which is all
+    that a result of k can hold, so a vector that many rows share does not grow
+    its shard.  A null id never is a query.  Ties go to the smaller id, null
+    last.  An empty table gives an empty result.
+
+    Work grows with queries times shards: each (shard, part of the queries) is
+    an item of its own, which gets the shard's stored graph and its queries.
     """
-    rows = embeddings.select(F.col(id_col).alias("id"), F.col(vector_col).cast("array<float>").alias("v")).where(usable("v"))
-    n = rows.count()
-    shards = max(1, round(n / rows_in_shard))
     kind = embeddings.schema[id_col].dataType
+    rows = written(embeddings.select(F.col(id_col).alias("id"), F.col(vector_col).cast("array<double>").alias("v")).where(usable("v")).distinct(), "vectors")
+    wanted = (F.col("id") % 20 == 0) if is_query is None else is_query
+    n, n_queries = rows.agg(F.count("*"), F.count_if(wanted)).first()
+    shards, parts = max(1, round(n / rows_in_shard)), max(1, -(-n_queries // queries_in_part))
     by_vector = W.partitionBy("v").orderBy(F.col("id").asc_nulls_last())
-    shard = F.size("v").cast("long") * F.lit(1 << 24) + F.pmod(F.xxhash64("v"), F.lit(shards))
-    base = rows.withColumn("n", F.row_number().over(by_vector)).where(F.col("n") <= k + 1).select(shard.alias("shard"), F.lit(0).alias("query"), "id", "v")
-    asked = rows.where((F.col("id") % 20 == 0) if is_query is None else is_query)
-    each = F.explode(F.sequence(F.lit(0), F.lit(shards - 1)))
-    asked = asked.select("id", "v", each.alias("s")).select((F.size("v").cast("long") * F.lit(1 << 24) + F.col("s")).alias("shard"), F.lit(1).alias("query"), "id", "v")
+    dims = F.size("v").cast("long") * F.lit(1 << 24)
+    base = rows.withColumn("n", F.row_number().over(by_vector)).where(F.col("n") <= k + 1).select((dims + F.pmod(F.xxhash64("v"), F.lit(shards))).alias("shard"), "id", "v")
 
-    def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        now, built = None, None
-        ids: list = []
-        vectors: list[np.ndarray] = []
-        for batch in batches:
-            where, asks, names = batch.column(0).to_numpy(), batch.column(1).to_numpy(), batch.column(2).to_pylist()
-            a, total = 0, batch.num_rows
-            while a < total:
-                same = (where[a:] == where[a]) & (asks[a:] == asks[a])
-                b = a + (int(np.argmin(same)) if not same.all() else len(same))
+    def build(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        now, ids, vectors = None, [], []
+
+        def built() -> Iterator[pa.RecordBatch]:
+            if ids:
+                blob = Shard.build(ids, np.concatenate(vectors), degree=degree, beam=beam).dump()
+                yield pa.RecordBatch.from_arrays([pa.array([now], pa.int64()), pa.array([blob], pa.binary())], names=["shard", "graph"])
+
+        for batch in pieces(batches):
+            where, names = batch.column(0).to_numpy(), batch.column(1).to_pylist()
+            for a, b in _runs(where):
                 if where[a] != now:
-                    now, built, ids, vectors = where[a], None, [], []
-                values = batch.column(3).slice(a, b - a)
-                x = values.flatten().to_numpy(zero_copy_only=False).reshape(b - a, -1).astype(np.float32)
-                if not asks[a]:
-                    ids += names[a:b]
-                    vectors.append(x)
-                elif ids or built:
-                    if built is None:
-                        built, vectors = Shard(ids, np.concatenate(vectors), degree=degree, beam=beam), []
-                    for c in range(0, len(x), 256):
-                        out: list[tuple] = []
-                        for q, pairs in zip(names[a + c : min(b, a + c + 256)], built.nearest(x[c : c + 256], k, search_beam)):
-                            out += [(q, r, s) for s, r in [p for p in pairs if p[1] != q][:k]]
-                        cols = list(zip(*out)) if out else [(), (), ()]
-                        t = batch.schema.field(2).type
-                        yield pa.RecordBatch.from_arrays([pa.array(cols[0], t), pa.array(cols[1], t), pa.array(cols[2], pa.float64())], names=["query_id", "vec_id", "score"])
-                a = b
-
-    schema = T.StructType([T.StructField("query_id", kind), T.StructField("vec_id", kind), T.StructField("score", T.DoubleType())])
-    found = small_batches(base.unionByName(asked).repartition("shard").sortWithinPartitions("shard", "query", "id")).mapInArrow(run, schema)
-    rank = F.row_number().over(W.partitionBy("query_id").orderBy(F.desc("score"), F.asc_nulls_last("vec_id")))
-    return found.distinct().withColumn("rank", rank).where(F.col("rank") <= k).select("query_id", "rank", "vec_id", "score")
+                    yield from built()
+                    now, ids, vectors = where[a], [], []
+                ids += names[a:b]
+                vectors.append(_matrix(batch.column(2).slice(a, b - a)))
+        yield from built()
+
+    # A range of keys to a partition, four partitions a shard: hardly two shards meet in one.
+    dealt = base.repartitionByRange(min(4 * shards, 20_000), "shard").sortWithinPartitions("shard", "id")
+    graphs = written(dealt.mapInArrow(build, "shard long, graph binary"), "graphs")
+    part = F.pmod(F.xxhash64("id", "v"), F.lit(parts)).cast("int")
+    asked = rows.where(wanted).select(F.explode(F.transform(F.sequence(F.lit(0), F.lit(shards - 1)), lambda i: dims + i)).alias("shard"), part.alias("part"), F.lit(None).cast("binary").alias("graph"), "id", "v")
+    copies = graphs.select("shard", F.explode(F.sequence(F.lit(0), F.lit(parts - 1))).alias("part"), "graph", F.lit(None).cast(kind).alias("id"), F.lit(None).cast("array<double>").alias("v"))
+    schema = T.StructType([T.StructField("query_id", kind), T.StructField("query", T.IntegerType()), T.StructField("vec_id", kind), T.StructField("score", T.DoubleType())])
+
+    def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        now, shard = None, None
+        for batch in pieces(batches, rows=256):
+            t = batch.schema.field(3).type
+            where, names = np.stack([batch.column(c).to_numpy() for c in (0, 1)], axis=1), batch.column(3).to_pylist()
+            item = where[:, 0] * (1 << 24) + where[:, 1]
+            for a, b in _runs(item):
+                if (graph := batch.column(2)[a]).is_valid:  # a shard's graph comes before the queries of its item
+                    now, shard = item[a], Shard.load(graph.as_py())
+                    a += 1
+                if a == b or now != item[a]:
+                    continue
+                q = _matrix(batch.column(4).slice(a, b - a))
+                out = []
+                for name, v, pairs in zip(names[a:b], q, shard.nearest(q, k, search_beam)):
+                    own = zlib.crc32(v.tobytes()) & 0x7FFFFFFF
+                    out += [(name, own, r, s) for s, r in [p for p in pairs if p[1] != name][:k]]
+                cols = list(zip(*out)) if out else [(), (), (), ()]
+                yield pa.RecordBatch.from_arrays([pa.array(c, x) for c, x in zip(cols, (t, pa.int32(), t, pa.float64()))], names=schema.names)
+
+    items = copies.unionByName(asked).repartitionByRange(min(2 * shards * parts, 20_000), "shard", "part")
+    found = items.sortWithinPartitions("shard", "part", F.col("graph").isNull()).mapInArrow(run, schema)
+    best = W.partitionBy("query_id", "query").orderBy(F.desc("score"), F.asc_nulls_last("vec_id"))
+    return found.withColumn("rank", F.row_number().over(best)).where(F.col("rank") <= k).select("query_id", "rank", "vec_id", "score")
+
+
+def _runs(keys: np.ndarray) -> list[tuple[int, int]]:
+    """[a, b) of the runs of equal keys."""
+    cuts = np.flatnonzero(keys[1:] != keys[:-1]) + 1
+    return list(zip([0, *cuts.tolist()], [*cuts.tolist(), len(keys)]))
+
+
+def _matrix(vectors: pa.Array) -> np.ndarray:
+    return vectors.flatten().to_numpy(zero_copy_only=False).reshape(len(vectors), -1)
