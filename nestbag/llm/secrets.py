@@ -1,11 +1,16 @@
-"""Secret scans: candidates from character runs, false positives removed by a random forest.
+"""Secret scans: candidates from character runs and assignments, false positives removed by a random forest.
 
-The forest looks at a candidate's length, its character transitions (how likely
-its letters follow each other in words, and how often the kind of character
+Candidates are long runs of key characters (a name and the ``=`` behind it are
+not part of the value), web tokens, private keys, and values of six characters
+or more that are assigned to a name like ``password`` or ``api_key``.  The
+forest looks at a candidate's length, its character transitions (how likely its
+letters follow each other in words, and how often the kind of character
 changes), how much of it dictionary words cover, the path it stands in and the
-words around it.  It is trained from labelled findings; those used by default
-are drawn from a seeded generator of typical findings, since no table labels
-secrets, and others can be passed.
+words around it.  It is trained from labelled findings: lines with marked
+secrets go through the same candidate search as documents do, and a candidate
+is labelled by whether it is the marked part.  No table labels secrets, so the
+default lines come from a seeded generator of public key formats and of what is
+mistaken for them; others can be passed.
 """
 
 from __future__ import annotations
@@ -19,11 +24,21 @@ from dataclasses import dataclass
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
+from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from nestbag.llm.arrow import as_bytes, small_batches
+from nestbag.llm.arrow import as_bytes, own_name, pieces
 
-_CANDIDATE = re.compile(rb"(?<![A-Za-z0-9_+/=\-])[A-Za-z0-9_+/=\-]{20,}|-----BEGIN [A-Z ]*PRIVATE KEY-----")
+_RUN = re.compile(
+    rb"-----BEGIN [A-Z ]*PRIVATE KEY-----(?:[A-Za-z0-9+/=\s:,\-]{0,16384}?-----END [A-Z ]*PRIVATE KEY-----)?"
+    rb"|(?<![A-Za-z0-9_\-])eyJ[A-Za-z0-9_\-]{8,}\.[A-Za-z0-9_\-]{8,}\.[A-Za-z0-9_\-]{4,}"
+    rb"|(?<![A-Za-z0-9_+/\-])[A-Za-z0-9_+/\-]{20,}(?:={1,2}(?![A-Za-z0-9_+/=\-\"']))?"
+)
+_ASSIGNED = re.compile(
+    rb"(?i)(?:passw(?:or)?d|pwd|passphrase|secret|token|credential|auth|(?:api|access|private|client|signing)[_\- ]?key)s?(?:[_\-][a-z0-9]+)*[\"']?[ \t]{0,3}(?::=|=>|=|:)[ \t]{0,3}(?:\"([^\s\"]{6,})\"|'([^\s']{6,})'|([^\s\"'<>,;(){}\[\]]{6,}))"
+)
+#: Every assignment holds one of these (fixed values).
+_ASSIGNED_WORDS = (b"passw", b"pwd", b"passphrase", b"secret", b"token", b"credential", b"auth", b"key")
 _WORD = re.compile(rb"[A-Za-z0-9_]+")
 
 #: Word lists (fixed values).
@@ -159,57 +174,99 @@ def features(f: Finding, words: Dictionary) -> list[float]:
 # --- labelled findings ------------------------------------------------------
 
 
-def labelled_findings(count: int = 4000, seed: int = 11) -> list[tuple[Finding, int]]:
-    """Typical findings with labels, drawn from a seeded generator: half secrets, half look-alikes."""
+@dataclass(frozen=True)
+class Line:
+    """A text with the part [start, end) that a person marked, whether it is a secret, and where it stood."""
+
+    text: bytes
+    start: int
+    end: int
+    secret: bool
+    kind: str = ""
+    path: str = ""
+
+
+#: Kinds of values, secrets first, then what is mistaken for them (names for tests; the formats are public).
+SECRET_KINDS = ("hex key", "mixed key", "base64 key", "cloud key id", "forge token", "service key", "web token", "password")
+HARMLESS_KINDS = ("revision", "checksum", "uuid", "placeholder", "long word", "class name", "file path", "number", "rule", "variable", "prose value")
+
+
+def labelled_lines(count: int = 4000, seed: int = 11, kinds: Sequence[str] = (*SECRET_KINDS, *HARMLESS_KINDS)) -> list[Line]:
+    """Lines with marked values, half of them secrets, drawn from a seeded generator."""
     rng = np.random.default_rng(seed)
     pick = lambda xs: xs[int(rng.integers(len(xs)))]
     chars = lambda alphabet, n: "".join(alphabet[i] for i in rng.integers(0, len(alphabet), n))
     lower, upper, digits = "abcdefghijklmnopqrstuvwxyz", "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "0123456789"
     hexa, alnum = digits + "abcdef", lower + upper + digits
     syllables = "tion ing er re th he an in on at en nd st es or ti ed ha ou ea is it al ar con de la que ment ver ge sch ei un pa vi eau aux cion ado mente osa".split()
-    prose = lambda: "".join(pick(syllables) for _ in range(int(rng.integers(1, 4))))
-    paths = ["src/app.py", "config/settings.yaml", ".env", "deploy/run.sh", "src0", "src12", "src7", "", "notes.txt", "web/index.js"]
-    test_paths = ["tests/test_api.py", "docs/example.md", "vendor/lib.js", "package.lock", "spec/fixtures/data.json"]
+    word = lambda: "".join(pick(syllables) for _ in range(int(rng.integers(1, 4))))
+    prose = lambda n: " ".join(word() for _ in range(n))
+    parts = ["customer", "order", "account", "payment", "request", "factory", "manager", "handler", "settings", "client"]
+    names = ["token", "api_key", "secret", "password", "auth_token", "access_key", "client_secret", "API_KEY", "TOKEN", "DB_PASSWORD", "ACCESS_TOKEN", "apiKey"]
+    values = {
+        "hex key": lambda: (lambda x: x.upper() if rng.random() < 0.2 else x)(chars(hexa, pick([32, 40, 64]))),
+        "mixed key": lambda: chars(alnum, int(rng.integers(20, 65))),
+        "base64 key": lambda: chars(alnum + "+/", int(rng.integers(28, 70))) + pick(["", "=", "=="]),
+        "cloud key id": lambda: pick(["AKIA", "ASIA"]) + chars(upper + digits, 16),
+        "forge token": lambda: pick(["ghp_", "gho_", "glpat-"]) + chars(alnum, 36),
+        "service key": lambda: pick(["sk-", "sk_live_", "xoxb-"]) + chars(alnum, int(rng.integers(24, 48))),
+        "web token": lambda: "eyJ" + chars(alnum, 20) + "." + chars(alnum, 40) + "." + chars(alnum + "-_", 30),
+        "password": lambda: pick([word().capitalize() + chars(digits, 3) + pick("!#$%&*"), chars(alnum + "!#$%&*", int(rng.integers(8, 18))), word() + chars(digits, 4)]).ljust(7, "7"),
+        "revision": lambda: chars(hexa, 40),
+        "checksum": lambda: chars(hexa, pick([32, 40, 64])),
+        "uuid": lambda: "-".join(chars(hexa, n) for n in (8, 4, 4, 4, 12)),
+        "placeholder": lambda: pick(["your_api_key_goes_here", "x" * 28, "EXAMPLE_TOKEN_PLACEHOLDER", "changeme", "changeme_changeme_changeme", "insert-your-secret-here", "0" * 32, "example-password", "<redacted>", "********"]),
+        "long word": lambda: "".join(pick(syllables) for _ in range(int(rng.integers(7, 14)))).ljust(20, "e"),
+        "class name": lambda: "".join(pick(parts).capitalize() for _ in range(3)) + "Implementation",
+        "file path": lambda: "/".join(word() for _ in range(6)) + "/index",
+        "number": lambda: chars(digits, int(rng.integers(20, 30))),
+        "rule": lambda: pick("_-=+") * int(rng.integers(20, 60)),
+        "variable": lambda: pick(["os.environ.get", "settings.PASSWORD", "get_token_from_store", "process.env.API_KEY", "config.auth.token", "self.password", "None", "request.headers"]).ljust(6, "s"),
+        "prose value": lambda: prose(1).ljust(7, "n"),
+    }
+    leads = {
+        "revision": ["commit ", "revision ", "parent ", "tree ", "merge of ", "sha "],
+        "checksum": ["sha256: ", "md5=", "checksum ", "digest: ", "etag=", "integrity: "],
+        "uuid": ["id: ", "uuid = ", "session ", ""],
+        "long word": [""],
+        "class name": ["class ", "new ", "import "],
+        "file path": ["href=", "path: ", "see ", ""],
+        "number": ["id ", "number ", "total "],
+        "rule": [""],
+    }
+    code = ["src/app.py", "config/settings.yaml", ".env", "deploy/run.sh", "web/index.js", "notes.txt", "", "main.go"]
+    tests = ["tests/test_api.py", "docs/example.md", "vendor/lib.js", "package.lock", "spec/fixtures/data.json"]
+    secret_kinds, harmless_kinds = [k for k in kinds if k in SECRET_KINDS], [k for k in kinds if k in HARMLESS_KINDS]
     out = []
     for i in range(count):
-        around = " ".join(prose() for _ in range(4)), " ".join(prose() for _ in range(3))
-        quote = pick(['"', "'", ""])
-        if i % 2 == 0:
-            value = pick(
-                [
-                    lambda: chars(hexa, pick([32, 40, 40, 40, 64])),
-                    lambda: chars(hexa, 40).upper(),
-                    lambda: chars(alnum, int(rng.integers(24, 65))),
-                    lambda: chars(alnum + "+/", int(rng.integers(28, 70))) + pick(["", "=", "=="]),
-                    lambda: "AKIA" + chars(upper + digits, 16),
-                    lambda: pick(["ghp_", "gho_", "glpat-"]) + chars(alnum, 36),
-                    lambda: pick(["sk-", "sk_live_", "xoxb-"]) + chars(alnum, int(rng.integers(24, 48))),
-                    lambda: "eyJ" + chars(alnum, 60),
-                ]
-            )()
-            name = pick(["token", "api_key", "secret", "password", "auth", "access_key", "client_secret", "private_key", "TOKEN", "API_KEY", "bearer"])
-            before = f"{around[0]} {name}{pick([' = ', ': ', '=', ' := '])}{quote}"
-            if rng.random() < 0.04:  # some stand without a hint
-                before = f"{around[0]} {quote}"
-            path = pick(paths if rng.random() < 0.9 else test_paths)
-            out.append((Finding(value.encode(), before.encode()[-48:], (quote + " " + around[1]).encode()[:48], path), 1))
+        secret = i % 2 == 0
+        kind = pick(secret_kinds if secret else harmless_kinds)
+        value = values[kind]()
+        close = ""
+        if kind in leads:
+            lead = pick(leads[kind])
         else:
-            kind = int(rng.integers(9))
-            value, before = [
-                lambda: (chars(hexa, 40), f"{pick(['commit', 'revision', 'parent', 'tree'])} "),
-                lambda: (chars(hexa, pick([32, 64])), f"{pick(['sha256', 'md5', 'checksum', 'digest', 'etag'])}{pick([': ', '=', ' '])}"),
-                lambda: ("-".join(chars(hexa, n) for n in (8, 4, 4, 4, 12)), pick(["id: ", "uuid = ", "session ", ""])),
-                lambda: (pick(["your_api_key_goes_here", "xxxxxxxxxxxxxxxxxxxxxxxxxxxx", "EXAMPLE_TOKEN_PLACEHOLDER", "changeme_changeme_changeme", "insert-your-secret-here", "0" * 32]), pick(["token = ", "api_key: ", "password="]) + quote),
-                lambda: ("".join(pick(syllables) for _ in range(int(rng.integers(7, 14)))), ""),
-                lambda: ("".join(w.capitalize() for w in (pick(["customer", "order", "account", "payment", "request", "factory", "manager", "handler"]) for _ in range(3))) + "Implementation", pick(["class ", "new ", ""])),
-                lambda: ("/".join(prose() for _ in range(5)) + "/index", pick(["href=", "path: ", ""])),
-                lambda: (chars(digits, int(rng.integers(20, 30))), pick(["id ", "number ", ""])),
-                lambda: (pick(["_", "-", "="]) * int(rng.integers(20, 60)), ""),
-            ][kind]()
-            if len(value) < 20:
-                value = value.ljust(20, "e")
-            path = pick(paths if rng.random() < 0.6 else test_paths)
-            out.append((Finding(value.encode(), f"{around[0]} {before}".encode()[-48:], (" " + around[1]).encode()[:48], path), 0))
+            name = pick(names) if kind != "password" else pick(["password", "passwd", "DB_PASSWORD", "pwd", "client_secret", "passphrase"])
+            close = pick(['"', "'", ""])
+            lead = pick([f"{name} = {close}", f"{name}: {close}", f"{name}={close}", f"export {name}={close}", f"{name} := {close}", f'"{name}": {close}'])
+            if kind not in ("password", "placeholder", "variable", "prose value") and rng.random() < 0.06:  # some stand without a hint
+                lead, close = "", ""
+        before, after = prose(int(rng.integers(0, 5))), prose(int(rng.integers(0, 4)))
+        before = f"{before} {lead}" if before else lead
+        path = pick(code if rng.random() < (0.9 if secret else 0.6) else tests)
+        start = len(before.encode())
+        out.append(Line(f"{before}{value}{close} {after}".encode(), start, start + len(value.encode()), secret, kind, path))
+    return out
+
+
+def labelled_findings(lines: Sequence[Line] | None = None) -> list[tuple[Finding, int]]:
+    """The candidates that the search finds in marked lines; 1 if a candidate is the marked secret."""
+    out = []
+    for x in labelled_lines() if lines is None else lines:
+        for a, f in findings(x.text, x.path):
+            b = a + len(f.candidate)
+            mostly = 2 * (min(b, x.end) - max(a, x.start)) > max(b - a, x.end - x.start)
+            out.append((f, int(x.secret and mostly)))
     return out
 
 
@@ -295,11 +352,37 @@ def train(labelled: Sequence[tuple[Finding, int]] | None = None, vocabulary: str
 # --- scan -------------------------------------------------------------------
 
 
+def _spans(raw: bytes) -> list[tuple[int, int]]:
+    """[start, end) of the candidates of a text.  An assigned value that holds a run takes its place."""
+    runs = [m.span() for m in _RUN.finditer(raw)]
+    lower = raw.lower()
+    if not any(w in lower for w in _ASSIGNED_WORDS):
+        return runs
+    values = []
+    for m in _ASSIGNED.finditer(raw):
+        group = m.lastindex
+        a, b = m.span(group)
+        if group == 3:
+            b = a + len(raw[a:b].rstrip(b".,:!?"))
+        if b - a >= 6:
+            values.append((a, b))
+    out, at = [], 0
+    for a, b in values:
+        while at < len(runs) and runs[at][1] <= a:
+            out.append(runs[at])
+            at += 1
+        if at < len(runs) and runs[at][0] <= a and runs[at][1] >= b or out and out[-1][1] > a:
+            continue
+        out.append((a, b))
+        while at < len(runs) and runs[at][0] < b:
+            at += 1
+    return out + runs[at:]
+
+
 def findings(raw: bytes, path: str = "") -> Iterator[tuple[int, Finding]]:
-    """Candidates of a whole text with their byte offsets."""
-    for m in _CANDIDATE.finditer(raw):
-        a, b = m.span()
-        yield a, Finding(m[0], raw[max(0, a - 48) : a], raw[b : b + 48], path)
+    """Candidates of a whole text with their byte offsets, in page order."""
+    for a, b in _spans(raw):
+        yield a, Finding(raw[a:b], raw[max(0, a - 48) : a], raw[b : b + 48], path)
 
 
 def scan_secrets(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", *, path_col: str | None = None, forest: Forest | None = None, vocabulary: str | None = None, threshold: float = 0.5) -> DataFrame:
@@ -309,24 +392,18 @@ def scan_secrets(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
     takes for false positives stay in the result with ``is_secret`` false.
     Null and empty texts have no candidates; null paths count as empty; rows
     are scanned whole and each for itself, so repeated rows repeat findings.
+    Null ids are kept, further columns are not read, an empty table gives no
+    findings.  An output column that would be called like ``id_col`` gets an
+    underscore behind.
     """
     forest = train(vocabulary=vocabulary) if forest is None else forest
-    columns = [id_col, text_col, *([path_col] if path_col else [])]
-    schema = T.StructType(
-        [
-            T.StructField(id_col, docs.schema[id_col].dataType),
-            T.StructField("start", T.LongType()),
-            T.StructField("length", T.LongType()),
-            T.StructField("kind", T.StringType()),
-            T.StructField("candidate", T.StringType()),
-            T.StructField("score", T.DoubleType()),
-            T.StructField("is_secret", T.BooleanType()),
-        ]
-    )
+    columns = [F.col(c).alias(f"c{i}") for i, c in enumerate([id_col, text_col, *([path_col] if path_col else [])])]
+    made = {"start": T.LongType(), "length": T.LongType(), "kind": T.StringType(), "candidate": T.StringType(), "score": T.DoubleType(), "is_secret": T.BooleanType()}
+    schema = T.StructType([T.StructField(id_col, docs.schema[id_col].dataType), *(T.StructField(own_name([id_col], n), t) for n, t in made.items())])
 
     def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         words = _dictionary(vocabulary)
-        for batch in batches:
+        for batch in pieces(batches):
             paths = batch.column(2).to_pylist() if path_col else [""] * batch.num_rows
             rows = [(i, a, f) for i, raw in enumerate(as_bytes(batch.column(1))) for a, f in findings(raw, str(paths[i] or ""))]
             x = np.array([features(f, words) for _, _, f in rows]).reshape(-1, len(FEATURES))
@@ -344,4 +421,4 @@ def scan_secrets(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
                 names=schema.names,
             )
 
-    return small_batches(docs.select(*dict.fromkeys(columns))).mapInArrow(run, schema)
+    return docs.select(*columns).mapInArrow(run, schema)
