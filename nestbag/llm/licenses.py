@@ -1,9 +1,13 @@
 """License scans: template markup compiled to token automata.
 
 A template is wording with two kinds of markup: ``<<beginOptional>> ...
-<<endOptional>>`` encloses words that may be missing, ``<<var;name=NAME;words=
-m..n>>`` stands for m to n words of any kind.  Everything else is mandatory
-and must match word for word.  Templates are parsed to a small tree, compiled
+<<endOptional>>`` encloses words that may be missing, ``<<var;name=NAME;...>>``
+is replaceable.  What may stand there is said by ``words=m..n`` (m to n words of
+any kind) or by ``match="..."``: ``.{m,n}`` (up to so many characters, hence at
+most half as many words, rounded up), ``.+``, ``.*``, or wordings parted by
+``|``; without either it is 0 to 20 words.  ``original="..."`` is a comment.
+Any other expression is refused.  Everything else is mandatory and must match
+word for word.  Templates are parsed to a small tree, compiled
 to an automaton over words (optional parts are epsilon moves, replaceable parts
 are chains of wildcard moves) and run as a lazily built deterministic one.
 """
@@ -16,9 +20,10 @@ from dataclasses import dataclass, field
 
 import pyarrow as pa
 from pyspark.sql import DataFrame
+from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from nestbag.llm.arrow import as_bytes, small_batches
+from nestbag.llm.arrow import as_bytes, own_name, pieces
 
 _WORD = re.compile(rb"[0-9a-z\x80-\xff]+")
 _MARKUP = re.compile(r"<<(.*?)>>", re.S)
@@ -39,9 +44,18 @@ class Literal:
 
 @dataclass(frozen=True)
 class Replaceable:
+    """``least`` to ``most`` words of any kind (None: no limit)."""
+
     name: str
     least: int
-    most: int
+    most: int | None
+
+
+@dataclass(frozen=True)
+class Either:
+    """One of several wordings."""
+
+    bodies: tuple[tuple, ...]
 
 
 @dataclass(frozen=True)
@@ -67,9 +81,7 @@ def parse_template(text: str) -> tuple:
             body = tuple(stack.pop())
             stack[-1].append(Optional_(body))
         elif tag.lower().startswith("var"):
-            got = dict(x.strip().split("=", 1) for x in tag.split(";")[1:])
-            least, most = (got.get("words", "0..20").strip('"').split("..") * 2)[:2]
-            stack[-1].append(Replaceable(got.get("name", "").strip('"'), int(least), int(most)))
+            stack[-1].append(_region(tag))
         else:
             raise ValueError(f"unknown markup {tag!r}")
     if len(stack) > 1:
@@ -77,6 +89,32 @@ def parse_template(text: str) -> tuple:
     return tuple(stack[0])
 
 
+_ATTRIBUTE = re.compile(r";\s*(\w+)\s*=\s*(\"[^\"]*\"|'[^']*'|[^;]*)")
+_ANYTHING = re.compile(r"\(?\.(?:\{(\d+),(\d+)\}|([+*]))\)?$")
+
+
+def _region(tag: str) -> "Replaceable | Either":
+    """What a replaceable region allows."""
+    got = {m[1].lower(): m[2].strip().strip("\"'") for m in _ATTRIBUTE.finditer(tag)}
+    rest = _ATTRIBUTE.sub("", tag)[3:].strip(" ;")
+    if rest:
+        raise ValueError(f"unknown markup {tag!r}")
+    name = got.get("name", "")
+    if "match" in got and "words" not in got:
+        m = _ANYTHING.match(got["match"])
+        if m is not None:
+            if m[3]:
+                return Replaceable(name, int(m[3] == "+"), None)
+            return Replaceable(name, min(int(m[1]), 1), -(-int(m[2]) // 2))
+        if re.fullmatch(r"[\w\s()|,.'-]*", got["match"]) and "." not in got["match"].replace(". ", "").rstrip("."):
+            return Either(tuple(tuple(Literal(w) for w in words_of(x.encode())) for x in got["match"].strip("()").split("|")))
+        raise ValueError(f"the expression {got['match']!r} cannot be compiled to an automaton over words")
+    least, most = (got.get("words", "0..20").split("..") * 2)[:2]
+    if not (least.isdigit() and most.isdigit() and int(least) <= int(most)):
+        raise ValueError(f"words={got['words']!r} is not a range")
+    return Replaceable(name, int(least), int(most))
+
+
 def as_regex(parts: tuple) -> str:
     """The same template as a regular expression over space-joined words, each followed by one space."""
     out = ""
@@ -84,7 +122,9 @@ def as_regex(parts: tuple) -> str:
         if isinstance(p, Literal):
             out += re.escape(p.word.decode()) + " "
         elif isinstance(p, Replaceable):
-            out += f"(?:[^ ]+ ){{{p.least},{p.most}}}"
+            out += f"(?:[^ ]+ ){{{p.least},{'' if p.most is None else p.most}}}"
+        elif isinstance(p, Either):
+            out += "(?:" + "|".join(as_regex(x) for x in p.bodies) + ")"
         else:
             out += f"(?:{as_regex(p.body)})?"
     return out
@@ -113,6 +153,22 @@ class Automaton:
             if isinstance(p, Literal):
                 t = self._new()
                 self.moves[s][p.word] = t
+            elif isinstance(p, Either):
+                t = self._new()
+                for body in p.bodies:
+                    inner = self._new()
+                    self.skips[s].add(inner)
+                    self.skips[self._grow(body, inner)].add(t)
+            elif isinstance(p, Replaceable) and p.most is None:
+                for _ in range(p.least):
+                    t = self._new()
+                    self.any_word[s] = t
+                    s = t
+                t = self._new()  # a state of its own: wording must not leave from one that loops
+                loop = self._new()
+                self.any_word[loop] = loop
+                self.skips[s] |= {loop, t}
+                self.skips[loop].add(t)
             elif isinstance(p, Replaceable):
                 ends = []
                 for i in range(p.most):
@@ -227,6 +283,22 @@ TEMPLATES = (
         law or agreed to in writing, software distributed under the License is distributed on an "AS IS" BASIS, WITHOUT WARRANTIES OR CONDITIONS OF ANY KIND,
         either express or implied. See the License for the specific language governing permissions and limitations under the License.""",
     ),
+    (
+        "text-isc",
+        """<<beginOptional>>ISC License<<endOptional>> <<beginOptional>>Copyright <<beginOptional>>(c)<<endOptional>> <<var;name=holder;words=1..20>><<endOptional>>
+        Permission to use, copy, modify, and/or distribute this software for any purpose with or without fee is hereby granted, provided that the above
+        copyright notice and this permission notice appear in all copies. THE SOFTWARE IS PROVIDED "AS IS" AND <<var;name=authors;words=1..8>> DISCLAIMS ALL
+        WARRANTIES WITH REGARD TO THIS SOFTWARE INCLUDING ALL IMPLIED WARRANTIES OF MERCHANTABILITY AND FITNESS.""",
+    ),
+    (
+        "text-bsd-3-clause",
+        """Redistribution and use in source and binary forms, with or without modification, are permitted provided that the following conditions are met:
+        <<beginOptional>>1.<<endOptional>> Redistributions of source code must retain the above copyright notice, this list of conditions and the following disclaimer.
+        <<beginOptional>>2.<<endOptional>> Redistributions in binary form must reproduce the above copyright notice, this list of conditions and the following disclaimer
+        in the documentation and/or other materials provided with the distribution. <<beginOptional>>3.<<endOptional>> Neither the name of
+        <<var;name=organisation;words=1..12>> nor the names of its contributors may be used to endorse or promote products derived from this software without
+        specific prior written permission.""",
+    ),
     (
         "header-gpl-3.0",
         """This program is free software: you can redistribute it and/or modify it under the terms of the GNU General Public License as published by the Free
@@ -274,15 +346,17 @@ def scan_licenses(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text
     ``first`` and ``end`` are word numbers from 0, end exclusive.  Matches of
     one template may overlap each other; all places are listed.  Null texts
     count as empty and have no words; null and repeated ids are kept.  Other
-    columns are not read.
+    columns are not read.  Where several templates match at one place all are
+    listed, base phrases first.  An empty table gives an empty result.  An
+    output column that would be called like ``id_col`` gets an underscore behind.
     """
     kind = docs.schema[id_col].dataType
     span = T.StructType([T.StructField("label", T.StringType()), T.StructField("base", T.BooleanType()), T.StructField("first", T.LongType()), T.StructField("end", T.LongType())])
-    schema = T.StructType([T.StructField(id_col, kind), T.StructField("n_words", T.LongType()), T.StructField("matches", T.ArrayType(span))])
+    schema = T.StructType([T.StructField(id_col, kind), T.StructField(own_name([id_col], "n_words"), T.LongType()), T.StructField(own_name([id_col], "matches"), T.ArrayType(span))])
 
     def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         catalogue = Catalogue(base, templates)
-        for batch in batches:
+        for batch in pieces(batches):
             counts, found = [], []
             for raw in as_bytes(batch.column(1)):
                 words = words_of(raw)
@@ -290,4 +364,4 @@ def scan_licenses(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text
                 found.append([{"label": a, "base": b, "first": c, "end": d} for a, b, c, d in catalogue.find(words)])
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(counts, pa.int64()), pa.array(found, pa.list_(_SPAN))], names=schema.names)
 
-    return small_batches(docs.select(id_col, text_col)).mapInArrow(run, schema)
+    return docs.select(F.col(id_col).alias("c0"), F.col(text_col).alias("c1")).mapInArrow(run, schema)
