@@ -16,9 +16,10 @@ from collections.abc import Iterable, Iterator
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
+from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from nestbag.llm.arrow import as_bytes, by_size, small_batches
+from nestbag.llm.arrow import as_bytes, by_size, own_name, pieces
 
 BLOCK = 576
 RATE = 8000
@@ -495,41 +496,65 @@ def encode_column(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text
 
     The UTF-8 bytes are padded with 255 to a positive multiple of 576; null
     texts count as empty (one block of padding).  Null and repeated ids are
-    kept; other columns are not read.
+    kept; other columns are not read; an empty table gives an empty result.  An
+    output column that would be called like ``id_col`` gets an underscore behind.
     """
-    schema = T.StructType([T.StructField(id_col, docs.schema[id_col].dataType), T.StructField("n_bytes", T.LongType()), T.StructField("media", T.BinaryType())])
+    names = [id_col, own_name([id_col], "n_bytes"), own_name([id_col], "media")]
+    schema = T.StructType([T.StructField(n, t) for n, t in zip(names, (docs.schema[id_col].dataType, T.LongType(), T.BinaryType()))])
 
     def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in pieces(batches):
             texts = as_bytes(batch.column(1))
             for a, b in by_size(texts, 4 << 20):
                 media = encode_streams([padded(t) for t in texts[a:b]])
-                yield pa.RecordBatch.from_arrays([batch.column(0).slice(a, b - a), pa.array([len(t) for t in texts[a:b]], pa.int64()), pa.array(media, pa.binary())], names=schema.names)
+                yield pa.RecordBatch.from_arrays([batch.column(0).slice(a, b - a), pa.array([len(t) for t in texts[a:b]], pa.int64()), pa.array(media, pa.binary())], names=names)
 
-    return small_batches(docs.select(id_col, text_col)).mapInArrow(run, schema)
+    return docs.select(F.col(id_col).alias("c0"), F.col(text_col).alias("c1")).mapInArrow(run, schema)
 
 
-def decode_column(media: DataFrame, id_col: str = "doc_id", media_col: str = "media", *, samples_in_block: int = 1 << 16) -> DataFrame:
-    """(id_col, first_sample long, n_samples long, pcm binary): seekable blocks of unsigned 8-bit samples.
+_BLOCK_OF_SAMPLES = pa.struct([("first_sample", pa.int64()), ("n_samples", pa.int64()), ("pcm", pa.binary())])
+
+
+def decode_blocks(media: DataFrame, media_col: str = "media", *, samples_in_block: int = 1 << 16) -> DataFrame:
+    """All other columns of ``media``, with ``blocks`` and ``feature``.
 
-    A null stream gives no blocks; a damaged one raises FlacError.
+    ``blocks`` are the stream's samples, array<struct<first_sample long,
+    n_samples long, pcm binary>> in order: unsigned 8-bit, each block with the
+    offset of its first sample, so a reader may seek to any.  ``feature`` is
+    ``feature_of`` the whole.  Columns with these names are replaced; a null
+    stream gives nulls, a damaged one raises FlacError; repeated rows and nulls
+    elsewhere are kept; an empty table gives an empty result.
     """
-    schema = T.StructType([T.StructField(id_col, media.schema[id_col].dataType), T.StructField("first_sample", T.LongType()), T.StructField("n_samples", T.LongType()), T.StructField("pcm", T.BinaryType())])
+    kept = [c for c in media.columns if c not in ("blocks", "feature")]
+    block = T.StructType([T.StructField("first_sample", T.LongType()), T.StructField("n_samples", T.LongType()), T.StructField("pcm", T.BinaryType())])
+    schema = T.StructType([*(media.schema[c] for c in kept), T.StructField("blocks", T.ArrayType(block)), T.StructField("feature", T.StringType())])
+    where = kept.index(media_col)
 
     def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            streams = batch.column(1).to_pylist()
+        for batch in pieces(batches):
+            streams = batch.column(where).to_pylist()
             for a, b in by_size([s or b"" for s in streams], 4 << 20):
                 rows = [i for i in range(a, b) if streams[i] is not None]
-                owner, firsts, blocks = [], [], []
+                blocks: list[list[dict] | None] = [None] * (b - a)
+                features: list[str | None] = [None] * (b - a)
                 for i, pcm in zip(rows, decode_streams([streams[i] for i in rows])):
-                    for x in range(0, len(pcm), samples_in_block):
-                        owner.append(i)
-                        firsts.append(x)
-                        blocks.append(pcm[x : x + samples_in_block])
-                yield pa.RecordBatch.from_arrays([batch.column(0).take(pa.array(owner, pa.int32())), pa.array(firsts, pa.int64()), pa.array(map(len, blocks), pa.int64()), pa.array(blocks, pa.binary())], names=schema.names)
+                    cut = [pcm[x : x + samples_in_block] for x in range(0, len(pcm), samples_in_block)]
+                    blocks[i - a] = [{"first_sample": n * samples_in_block, "n_samples": len(x), "pcm": x} for n, x in enumerate(cut)]
+                    features[i - a] = feature_of(pcm)
+                yield pa.RecordBatch.from_arrays([*batch.slice(a, b - a).columns, pa.array(blocks, pa.list_(_BLOCK_OF_SAMPLES)), pa.array(features, pa.string())], names=schema.names)
 
-    return small_batches(media.select(id_col, media_col)).mapInArrow(run, schema)
+    return media.select(kept).mapInArrow(run, schema)
+
+
+def decode_column(media: DataFrame, id_col: str = "doc_id", media_col: str = "media", *, samples_in_block: int = 1 << 16) -> DataFrame:
+    """(id_col, first_sample long, n_samples long, pcm binary): a row for each block of ``decode_blocks``.
+
+    A null stream gives no blocks.  An output column that would be called like
+    ``id_col`` gets an underscore behind.
+    """
+    read = decode_blocks(media.select(F.col(id_col).alias("c0"), F.col(media_col).alias("c1")), "c1", samples_in_block=samples_in_block)
+    block = read.select("c0", F.explode("blocks").alias("b"))
+    return block.select(F.col("c0").alias(id_col), *(F.col(f"b.{n}").alias(own_name([id_col], n)) for n in ("first_sample", "n_samples", "pcm")))
 
 
 def feature_of(pcm: bytes) -> str:
@@ -538,25 +563,3 @@ def feature_of(pcm: bytes) -> str:
     wide = x.astype(np.int64)
     crossings = int(np.count_nonzero((x[1:] < 0) != (x[:-1] < 0)))
     return f"mean={wide.sum() / len(x):.4f};rms={np.sqrt((wide * wide).sum() / len(x)):.4f};peak={int(np.abs(wide).max())};zcr={crossings / len(x):.5f}"
-
-
-def describe_column(media: DataFrame, id_col: str = "doc_id", media_col: str = "media") -> DataFrame:
-    """All other columns of ``media``, the payload read back from each stream (``pcm`` binary) and its ``feature``.
-
-    Columns with these names are replaced; a null stream gives nulls.
-    """
-    kept = [c for c in media.columns if c not in ("pcm", "feature")]
-    schema = T.StructType([*(media.schema[c] for c in kept), T.StructField("pcm", T.BinaryType()), T.StructField("feature", T.StringType())])
-    where = kept.index(media_col)
-
-    def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            streams = batch.column(where).to_pylist()
-            for a, b in by_size([s or b"" for s in streams], 4 << 20):
-                rows = [i for i in range(a, b) if streams[i] is not None]
-                pcm: list[bytes | None] = [None] * (b - a)
-                for i, x in zip(rows, decode_streams([streams[i] for i in rows])):
-                    pcm[i - a] = x
-                yield pa.RecordBatch.from_arrays([*batch.slice(a, b - a).columns, pa.array(pcm, pa.binary()), pa.array([None if x is None else feature_of(x) for x in pcm], pa.string())], names=schema.names)
-
-    return small_batches(media.select(kept)).mapInArrow(run, schema)

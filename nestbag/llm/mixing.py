@@ -15,6 +15,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window as W
 
+from nestbag.llm.arrow import own_name
 from nestbag.storage import written
 
 
@@ -64,19 +65,24 @@ def mix_sources(
     weight: Column | None = None,
     rows_in_range: int = 100_000,
 ) -> DataFrame:
-    """One row per document: id, source, size, key, source_size, target, epochs, part, taken.
+    """One row per document: id_col, source, size, key, text_hash, source_size, target, epochs, part, taken.
 
     ``size`` is the word count; ``epochs`` whole copies are taken and ``part``
     words of one more, ``taken`` in all.  A source takes its target, rounded to
-    whole words; documents are cut in order of md5(id), then id, size and hash
-    of the text, so reruns agree.  Null sources are a source of their own (the
-    last); null texts have size 0; null ids sort first; rows that are equal in
-    all of these are interchangeable.  A source without words has target 0.
-    Only the four named columns are read (``key`` and the rest are ours).
+    whole words; documents are cut in order of ``key``, the md5 of id and text,
+    so reruns agree and rows without an id, or with one id, spread over the
+    ranges like all others.  Null sources are a source of their own (the last);
+    null texts have size 0; rows that are equal in id and text follow each
+    other, smaller sizes first.  A source without words has target 0.  Only the
+    three named columns are read.  An empty table gives an empty result.  An
+    output column that would be called like ``id_col`` gets an underscore behind.
+
+    Per source there are windows over one row each (rank, capacity, weight); they
+    are sorted in one task, which holds for as many sources as there are hosts.
     """
-    sized = docs.select(
-        F.col(id_col).alias("id"), F.col(source_col).alias("source"), word_count(F.col(text_col)).alias("size"), F.coalesce(F.md5(F.col(id_col).cast("string").cast("binary")), F.lit("")).alias("key"), F.xxhash64(text_col).alias("text_hash")
-    )
+    text = F.coalesce(F.col(text_col), F.lit(""))
+    named = F.concat(F.coalesce(F.col(id_col).cast("string"), F.lit("")), F.lit("/"), F.md5(text.cast("binary")))
+    sized = docs.select(F.col(id_col).alias("id"), F.col(source_col).alias("source"), word_count(F.col(text_col)).alias("size"), F.md5(named.cast("binary")).alias("key"), F.xxhash64(text_col).alias("text_hash"))
     sized = written(sized, "mix")
     # Ranges of the key space: its leading hexadecimal digits, as many as give ranges of about rows_in_range rows in the largest source.
     counts = sized.groupBy("source").agg(F.count("*").alias("n"), F.sum("size").alias("source_size"))
@@ -101,4 +107,6 @@ def mix_sources(
     local = ranged.withColumn("local", F.sum("size").over(inside) - F.col("size"))
     placed = local.join(plan, F.col("source").eqNullSafe(F.col("_s")) & (F.col("range") == F.col("_r")))
     part = F.greatest(F.lit(0), F.least(F.col("size"), F.col("rest") - F.col("offset") - F.col("local")))
-    return placed.withColumn("part", part.cast("long")).select(F.col("id").alias(id_col), "source", "size", "key", "text_hash", "source_size", "target", "epochs", "part", (F.col("epochs") * F.col("size") + F.col("part")).alias("taken"))
+    made = placed.withColumn("part", part.cast("long")).withColumn("taken", F.col("epochs") * F.col("size") + F.col("part"))
+    names = ("source", "size", "key", "text_hash", "source_size", "target", "epochs", "part", "taken")
+    return made.select(F.col("id").alias(id_col), *(F.col(n).alias(own_name([id_col], n)) for n in names))

@@ -38,7 +38,9 @@ def op3_license_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op4_flac_media(spark: SparkSession, sf_dir: str) -> DataFrame:
-    read = media.describe_column(media.encode_column(table(spark, sf_dir, "documents")))
+    read = media.decode_blocks(media.encode_column(table(spark, sf_dir, "documents")))
+    whole = F.aggregate("blocks", F.lit(b"").cast("binary"), lambda held, x: F.concat(held, x["pcm"]))
+    read = read.select("doc_id", "n_bytes", "media", "feature", F.when(F.size("blocks") == 1, F.get("blocks", F.lit(0))["pcm"]).otherwise(whole).alias("pcm"))
     size = F.length("pcm")
     return read.select(
         "doc_id",
@@ -124,7 +126,7 @@ def _license_sql() -> str:
 
 
 MIXING_SQL = """
-WITH d AS (SELECT doc_id, source, len(regexp_extract_all(coalesce(text, ''), '[^\\x20\\x09-\\x0D]+'))::BIGINT AS size, coalesce(md5(doc_id::VARCHAR), '') AS k FROM documents),
+WITH d AS (SELECT doc_id, source, len(regexp_extract_all(coalesce(text, ''), '[^\\x20\\x09-\\x0D]+'))::BIGINT AS size, md5(coalesce(doc_id::VARCHAR, '') || '/' || md5(coalesce(text, ''))) AS k FROM documents),
 s AS (SELECT source, sum(size)::BIGINT AS source_size FROM d GROUP BY source),
 r AS (SELECT *, row_number() OVER (ORDER BY source NULLS LAST) - 1 AS n FROM s),
 w AS (SELECT *, CASE n % 3 WHEN 0 THEN 5.0::DOUBLE WHEN 1 THEN 2.0::DOUBLE ELSE 1.0::DOUBLE END AS w, source_size * 2.0::DOUBLE AS cap FROM r),
