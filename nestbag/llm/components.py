@@ -13,16 +13,28 @@ from pyspark.sql import functions as F
 from nestbag.storage import forget, written
 
 
-def _large_star(edges: DataFrame) -> DataFrame:
+def spread_join(rows: DataFrame, info: DataFrame, key: str, total: int, share: int = 1000) -> DataFrame:
+    """``rows`` with the one row of ``info`` that has its ``key``; ``n`` in ``info`` is the key's number of rows.
+
+    Keys with more than 1 / ``share`` of all ``total`` rows, of which there are
+    fewer than ``share``, are copied to every task, so their rows are not
+    shuffled; the others meet by a shuffle in which no key is that large.
+    """
+    most = max(1, total // share)
+    hot, rest = info.where(F.col("n") > most).drop("n"), info.where(F.col("n") <= most).drop("n")
+    return rows.join(F.broadcast(hot), key).unionByName(rows.join(F.broadcast(hot.select(key)), key, "left_anti").join(rest, key))
+
+
+def _large_star(edges: DataFrame, total: int) -> DataFrame:
     both = edges.unionByName(edges.select(F.col("b").alias("a"), F.col("a").alias("b")))
-    least = both.groupBy("a").agg(F.min("b").alias("m")).select("a", F.least("a", "m").alias("m"))
-    return both.where("b > a").join(least, "a").select(F.col("b").alias("a"), F.col("m").alias("b"))
+    least = both.groupBy("a").agg(F.min("b").alias("m"), F.count("*").alias("n")).select("a", F.least("a", "m").alias("m"), "n")
+    return spread_join(both.where("b > a"), least, "a", 2 * total).select(F.col("b").alias("a"), F.col("m").alias("b"))
 
 
-def _small_star(edges: DataFrame) -> DataFrame:
+def _small_star(edges: DataFrame, total: int) -> DataFrame:
     down = edges.select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b"))
-    least = down.groupBy("a").agg(F.min("b").alias("m"))
-    side = down.join(least, "a").where("b <> m").select(F.col("b").alias("a"), F.col("m").alias("b"))
+    least = down.groupBy("a").agg(F.min("b").alias("m"), F.count("*").alias("n"))
+    side = spread_join(down, least, "a", total).where("b <> m").select(F.col("b").alias("a"), F.col("m").alias("b"))
     return side.unionByName(least.select("a", F.col("m").alias("b")))
 
 
@@ -42,6 +54,6 @@ def connected_components(edges: DataFrame, tag: str = "components", limit: int =
         if state == was or not state[0]:
             return now.select(F.col("a").alias("node"), F.col("b").alias("root"))
         was, old = state, now
-        now = written(_small_star(_large_star(old).distinct()).distinct(), tag)
+        now = written(_small_star(_large_star(old, state[0]).distinct(), state[0]).distinct(), tag)
         forget(old)
     raise RuntimeError(f"components did not settle in {limit} rounds")

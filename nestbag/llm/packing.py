@@ -28,7 +28,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from nestbag.llm.arrow import as_bytes, by_size, small_batches
+from nestbag.llm.arrow import as_bytes, by_size, own_name, pieces
 from nestbag.storage import written
 
 LAST_CLASS = 64
@@ -215,18 +215,19 @@ def pack_documents(
     id of every document lies in exactly one piece.  A sequence wastes at most
     ``slack`` tokens (capacity / 128 unless given).  Null and empty texts are
     the end id alone.  Null and repeated ids and rows are packed like others;
-    further columns are not read.  An empty table gives no pieces.
+    further columns are not read.  An empty table gives no pieces.  An output
+    column that would be called like ``id_col`` gets an underscore behind.
     """
     path = tokenizer_path or vocabulary_path()
     spare = capacity // 128 if slack is None else slack
     kind = docs.schema[id_col].dataType
-    first = _schema(id_col, kind, ("sequence_id", T.LongType()), ("offset", T.LongType()), ("worker", T.IntegerType()), ("class", T.IntegerType()), ("turn", T.LongType()))
+    first = _schema("id", kind, ("sequence_id", T.LongType()), ("offset", T.LongType()), ("worker", T.IntegerType()), ("class", T.IntegerType()), ("turn", T.LongType()))
 
     def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         worker = TaskContext.get().partitionId()
         fill = _Filler(capacity, last, worker << 33)
         kinds = None
-        for batch in batches:
+        for batch in pieces(batches):
             kinds = [batch.schema.field(0).type, pa.int64(), pa.binary(), pa.int64(), pa.int64(), pa.int64(), pa.int32(), pa.int32(), pa.int64()]
             owners, texts = batch.column(0).to_pylist(), as_bytes(batch.column(1))
             for a, b in by_size(texts):
@@ -240,20 +241,21 @@ def pack_documents(
             rows = [(owner, start, ids, n, None, None, worker, k, i) for k, held in fill.open.items() for i, (owner, start, ids, n) in enumerate(held)]
             yield _batch(rows, kinds, first.names)
 
-    packed = written(small_batches(docs.select(id_col, text_col)).mapInArrow(run, first), "packing")
-    second = _schema(id_col, kind, ("sequence_id", T.LongType()), ("offset", T.LongType()))
+    packed = written(docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text")).mapInArrow(run, first), "packing")
+    second = _schema("id", kind, ("sequence_id", T.LongType()), ("offset", T.LongType()))
 
     def refill(table: pa.Table) -> pa.Table:
         table = table.sort_by([("class", "ascending"), ("worker", "ascending"), ("turn", "ascending")])
         fill = _Filler(capacity, last, (table.column("worker")[0].as_py() // WORKERS_IN_GROUP << 33) + 1)
         rows = []
-        for owner, start, ids, n, k in zip(*(table.column(c).to_pylist() for c in (id_col, "start", "ids", "doc_tokens", "class"))):
+        for owner, start, ids, n, k in zip(*(table.column(c).to_pylist() for c in ("id", "start", "ids", "doc_tokens", "class"))):
             rows += fill.add(k, owner, start, ids, n)
         rows += fill.strung()
-        kinds = [table.schema.field(id_col).type, pa.int64(), pa.binary(), pa.int64(), pa.int64(), pa.int64()]
+        kinds = [table.schema.field("id").type, pa.int64(), pa.binary(), pa.int64(), pa.int64(), pa.int64()]
         return pa.Table.from_batches([_batch(rows, kinds, second.names)])
 
     left = packed.where("sequence_id is null").withColumn("_group", (F.col("worker") / WORKERS_IN_GROUP).cast("int"))
     refilled = left.groupBy("_group").applyInArrow(refill, second)
     whole = packed.where("sequence_id is not null").select(*second.names)
-    return whole.unionByName(refilled).select(id_col, "start", "ids", "doc_tokens", (F.length("ids") / 4).cast("long").alias("length"), "sequence_id", "offset")
+    out = {"start": F.col("start"), "ids": F.col("ids"), "doc_tokens": F.col("doc_tokens"), "length": (F.length("ids") / 4).cast("long"), "sequence_id": F.col("sequence_id"), "offset": F.col("offset")}
+    return whole.unionByName(refilled).select(F.col("id").alias(id_col), *(c.alias(own_name([id_col], n)) for n, c in out.items()))

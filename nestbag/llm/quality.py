@@ -19,7 +19,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from nestbag.llm.arrow import as_bytes, small_batches
+from nestbag.llm.arrow import as_bytes, pieces
 
 FEATURES = (
     "log words", "mean word length", "upper-case share", "symbol share", "exclamation share", "bar words", "vocabulary",
@@ -125,41 +125,46 @@ def fit_ranker(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_
 
     The rows are those whose ids hash lowest, so the sample is the same in
     every run.  Null labels and null ids are skipped; an id labelled twice
-    counts twice, and of the rows of one id that with the least text hash counts.  The sample (an id and a label a row) bounds what is
-    broadcast and what reaches the driver.
+    counts twice, and of the rows of one id that with the least text hash
+    counts.  The sample (an id and a label a row) bounds what is broadcast and
+    what reaches the driver.  Other columns of either table are not read; with
+    no usable label of either kind every score is 0.5.
     """
-    rows = labels.select(id_col, F.col(label_col).cast("int").alias("label")).where(F.col(id_col).isNotNull() & F.col("label").isin(0, 1) & ~held_out(id_col))
-    sample = rows.orderBy(F.xxhash64(id_col), id_col, "label").limit(max_rows)
+    marks = labels.select(F.col(id_col).alias("id"), F.col(label_col).cast("int").alias("label"))
+    rows = marks.where(F.col("id").isNotNull() & F.col("label").isin(0, 1) & ~held_out("id"))
+    sample = rows.orderBy(F.xxhash64("id"), "id", "label").limit(max_rows)
 
     def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in pieces(batches):
             x = [features(t) for t in as_bytes(batch.column(1))]
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(x, pa.list_(pa.float64()))], names=["label", "x"])
 
-    asked = F.broadcast(sample.select(id_col).distinct())
-    one = docs.select(id_col, text_col).join(asked, id_col, "left_semi").groupBy(id_col).agg(F.min(F.struct(F.xxhash64(text_col).alias("hash"), text_col)).alias("least"))
-    texts = one.join(F.broadcast(sample), id_col).select("label", F.col(f"least.{text_col}").alias(text_col))
-    got = small_batches(texts).mapInArrow(run, "label int, x array<double>").toArrow()
+    asked = F.broadcast(sample.select("id").distinct())
+    texts = docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text")).join(asked, "id", "left_semi")
+    one = texts.groupBy("id").agg(F.min(F.struct(F.xxhash64("text").alias("hash"), "text")).alias("least"))
+    got = one.join(F.broadcast(sample), "id").select("label", "least.text").mapInArrow(run, "label int, x array<double>").toArrow()
     x = np.array(got.column("x").to_pylist(), dtype=float).reshape(-1, len(FEATURES))
     y = got.column("label").to_numpy()
     order = np.lexsort((*x.T, y))  # arrival order must not matter
     return bradley_terry(x[order], y[order], **options)
 
 
-def score_documents(docs: DataFrame, ranker: Ranker, text_col: str = "text") -> DataFrame:
-    """All columns of ``docs`` and ``score`` (double in 0 to 1), ``predicted`` (int).
+def score_documents(docs: DataFrame, ranker: Ranker, text_col: str = "text", *, score_col: str = "score", predicted_col: str = "predicted") -> DataFrame:
+    """All columns of ``docs`` and ``score_col`` (double in 0 to 1), ``predicted_col`` (int).
 
     Columns of ``docs`` with these names are replaced.  Null texts count as
-    empty; empty texts get the score of all-zero features.  Row order, other
-    columns and repeated rows are kept.
+    empty; empty texts get the score of all-zero features.  A score of 0.5
+    counts as accepted.  Row order, other columns and repeated rows are kept; an
+    empty table gives an empty result.
     """
-    kept = [c for c in docs.columns if c not in ("score", "predicted")]
-    schema = T.StructType([*(docs.schema[c] for c in kept), T.StructField("score", T.DoubleType()), T.StructField("predicted", T.IntegerType())])
+    kept = [c for c in docs.columns if c not in (score_col, predicted_col)]
+    schema = T.StructType([*(docs.schema[c] for c in kept), T.StructField(score_col, T.DoubleType()), T.StructField(predicted_col, T.IntegerType())])
+    at = kept.index(text_col)
 
     def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            texts = as_bytes(batch.column(kept.index(text_col)))
+        for batch in pieces(batches):
+            texts = as_bytes(batch.column(at))
             score = ranker.score(np.array([features(t) for t in texts]).reshape(-1, len(FEATURES)))
-            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(score), pa.array((score >= 0.5).astype(np.int32))], names=[*kept, "score", "predicted"])
+            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(score), pa.array((score >= 0.5).astype(np.int32))], names=schema.names)
 
-    return small_batches(docs.select(kept)).mapInArrow(run, schema)
+    return docs.select(kept).mapInArrow(run, schema)

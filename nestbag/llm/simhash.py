@@ -28,8 +28,8 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from nestbag.llm.arrow import as_bytes, by_size, fixed_width, small_batches, to_binary
-from nestbag.llm.components import connected_components
+from nestbag.llm.arrow import as_bytes, by_size, fixed_width, own_name, pieces, to_binary
+from nestbag.llm.components import connected_components, spread_join
 from nestbag.storage import written
 
 #: Odd multipliers that derive further 64-bit words from one hash (fixed values, from the 64-bit golden ratio and xxHash's primes).
@@ -122,13 +122,13 @@ def with_fingerprints(docs: DataFrame, id_col: str = "doc_id", text_col: str = "
     kind = docs.schema[id_col].dataType
 
     def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in pieces(batches):
             texts = as_bytes(batch.column(1))
             parts = [fingerprint_bytes(texts[a:b], k, words, seed) for a, b in by_size(texts)]
             if parts:
                 yield pa.RecordBatch.from_arrays([batch.column(0), to_binary(np.concatenate(parts))], names=[id_col, "fp"])
 
-    return small_batches(docs.select(id_col, text_col)).mapInArrow(run, T.StructType([T.StructField(id_col, kind), T.StructField("fp", T.BinaryType())]))
+    return docs.select(id_col, text_col).mapInArrow(run, T.StructType([T.StructField(id_col, kind), T.StructField("fp", T.BinaryType())]))
 
 
 # --- index keys -------------------------------------------------------------
@@ -268,7 +268,7 @@ def links(index: DataFrame, n_bytes: int, distance: int, least: int) -> DataFram
 
     def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         keys, x = np.empty(0, np.int64), np.empty((0, n_bytes), np.uint8)
-        for batch in batches:
+        for batch in pieces(batches):
             if not batch.num_rows:
                 continue
             keys = np.concatenate((keys, batch.column(0).to_numpy()))
@@ -278,7 +278,7 @@ def links(index: DataFrame, n_bytes: int, distance: int, least: int) -> DataFram
             keys, x = keys[cut:], x[cut:]
         yield from solved(keys, x)
 
-    return small_batches(index.repartition("key").sortWithinPartitions("key")).mapInArrow(run, "a binary, b binary")
+    return index.repartition("key").sortWithinPartitions("key").mapInArrow(run, "a binary, b binary")
 
 
 def near_duplicates(
@@ -305,11 +305,12 @@ def near_duplicates(
     Null and empty texts share fingerprint zero and are linked like any other.
     Null ids are kept and take part, but never name a group unless all ids in
     it are null.  Repeated ids share whatever their rows reach.  An empty table
-    gives an empty result.
+    gives an empty result; columns of other names are not read.  An output
+    column that would be called like ``id_col`` gets an underscore behind.
     """
     n_bytes = 8 * words
-    prints = written(with_fingerprints(docs, id_col, text_col, k=k, words=words), "simhash")
-    nodes = prints.groupBy("fp").agg(F.min(id_col).alias("least_id"))
+    prints = written(with_fingerprints(docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text")), "id", "text", k=k, words=words), "simhash")
+    nodes = written(prints.groupBy("fp").agg(F.min("id").alias("least_id"), F.count("*").alias("n")), "simhash-nodes")
     if sets is None:
         sets = guaranteed_sets(n_bytes, distance)
         deeper = guaranteed_deeper(sets, n_bytes, distance)
@@ -319,17 +320,13 @@ def near_duplicates(
         least = 1 if least is None else least
     found = links(index_rows(nodes.select("fp"), sets, deeper, hot), n_bytes, distance, least)
     groups = connected_components(found, "simhash-links").select(F.col("node").alias("fp"), "root")
-    rooted = nodes.join(groups, "fp", "left").select("fp", "least_id", F.coalesce("root", "fp").alias("root"))
-    named = rooted.groupBy("root").agg(F.min("least_id").alias("component"))
-    return prints.join(rooted.join(named, "root").select("fp", "component"), "fp").select(id_col, "fp", "component")
+    named = name_groups(nodes, groups, "fp")
+    fp, component = own_name([id_col], "fp"), own_name([id_col], "component")
+    return spread_join(prints, named, "fp", prints.count()).select(F.col("id").alias(id_col), F.col("fp").alias(fp), F.col("component").alias(component))
 
 
-def pipeline_sets(rows: int) -> list[tuple[int, ...]]:
-    """Position sets for 256-bit fingerprints and a similarity of 0.8.
-
-    They lose pairs, the more the longer the keys; the pipeline does not use
-    them (see ``shingles.near_copies``, which loses none).  A byte of a pair of
-    similarity 0.8 agrees with probability 0.27, a set of s bytes with 0.27 ** s.
-    """
-    size, count = (2, 60) if rows < 1 << 20 else (3, 220) if rows < 1 << 28 else (4, 800)
-    return drawn_sets(32, size, count)
+def name_groups(nodes: DataFrame, groups: DataFrame, key: str) -> DataFrame:
+    """(key, n, component): the least ``least_id`` of each node's group; ``groups`` names the roots of linked nodes."""
+    rooted = written(nodes.join(groups, key, "left").select(key, "least_id", "n", F.coalesce("root", key).alias("root")), "rooted")
+    named = written(rooted.groupBy("root").agg(F.min("least_id").alias("component"), F.count("*").alias("n")), "named")
+    return spread_join(rooted.select("root", key, F.col("n").alias("rows")), named, "root", rooted.count()).select(key, F.col("rows").alias("n"), "component")
