@@ -32,6 +32,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from nestbag.llm.arrow import as_bytes, by_size, own_name, pieces
+from nestbag.llm.components import spread_join
 from nestbag.storage import written
 
 
@@ -150,11 +151,13 @@ def _agreeing(x: Column, y: Column) -> Column:
 def repeats(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", *, min_words: int = 50) -> DataFrame:
     """(id, text_hash, spans): for each document with later repeats, the [first, last] lines to delete."""
     prints = written(fingerprints(docs, id_col, text_col, min_words), "fingerprints")
-    again = prints.groupBy("finger").count().where("count > 1").select("finger")
-    places = prints.join(again, "finger", "left_semi").select("finger", "id", "text_hash", "hashes", "rows", F.explode("windows").alias("w")).select("*", "w.around", "w.i", "w.j").drop("w")
+    n_prints, n_windows = prints.agg(F.count("*"), F.coalesce(F.sum(F.size("windows")), F.lit(0))).first()
+    again = prints.groupBy("finger").agg(F.count("*").alias("n")).where("n > 1")
+    places = spread_join(prints, again, "finger", n_prints).select("finger", "id", "text_hash", "hashes", "rows", F.explode("windows").alias("w"))
+    places = places.select(F.struct("finger", "w.around").alias("window"), "id", "text_hash", "hashes", "rows", "w.i", "w.j")
     place = F.struct(F.col("id").isNotNull().alias("named"), "id", "text_hash", F.get("rows", "i").alias("a"), F.get("rows", "j").alias("b"), "i", "j", "hashes")
-    first = places.groupBy("finger", "around").agg(F.min(place).alias("first"), F.max(place).alias("last")).where("first <> last").select("finger", "around", "first")
-    both = places.join(first, ["finger", "around"])
+    first = places.groupBy("window").agg(F.min(place).alias("first"), F.max(place).alias("last"), F.count("*").alias("n")).where("first <> last").drop("last")
+    both = spread_join(places, first, "window", n_windows)
     same = F.col("id").eqNullSafe(F.col("first.id")) & (F.col("text_hash") == F.col("first.text_hash"))
     later = both.where(~same | (F.get("rows", "i") > F.col("first.b")))
     # Extension stays out of a document's own first place: windows cover such repeats alone.
