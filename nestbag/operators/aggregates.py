@@ -38,10 +38,15 @@ MONOIDS: dict[str, Monoid] = {
     "all": Monoid(lambda: F.lit(True), lambda x: F.coalesce(x, F.lit(False)), F.bool_and),
     "some": Monoid(lambda: F.lit(False), lambda x: F.coalesce(x, F.lit(False)), F.bool_or),
     "product": Monoid(lambda: F.lit(1.0), lambda x: x.cast("double"), F.product),
-    "set": Monoid(lambda: F.array(), lambda x: F.array(x), lambda x: F.array_distinct(F.flatten(F.collect_list(x)))),
+    "set": Monoid(lambda: F.array(), lambda x: F.struct(x.alias("x")), lambda x: F.transform(F.collect_set(x), lambda s: s["x"])),
 }
 
 
+def collect_bag(x: Column) -> Column:
+    """All elements of a group as an array, nulls included (``collect_list`` alone leaves them out)."""
+    return F.transform(F.collect_list(F.struct(x.alias("x"))), lambda s: s["x"])
+
+
 def register_monoid(name: str, zero, unit, merge, finish=lambda x: x) -> None:
     """Add a user aggregate; ``merge`` must be associative and commutative with identity ``zero``."""
     MONOIDS[name] = Monoid(zero, unit, merge, finish)

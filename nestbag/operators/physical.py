@@ -12,7 +12,7 @@ from dataclasses import dataclass
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from nestbag.operators.aggregates import Aggs, direct_columns, finish_columns, merge_columns, unit_columns
+from nestbag.operators.aggregates import Aggs, collect_bag, direct_columns, finish_columns, merge_columns, unit_columns
 
 Keys = Sequence[str] | str
 
@@ -73,11 +73,11 @@ def keyed_reduce(src: DataFrame, key: Sequence[Column | str], value: Column | No
     if aggs is not None:  # a group held whole although aggregates would do: the baseline without combiner
         from nestbag.operators.aggregates import over_array
 
-        bags = [F.collect_list(x).alias(n) for n, (_, x) in aggs.items()]
+        bags = [collect_bag(x).alias(n) for n, (_, x) in aggs.items()]
         held = keyed.agg(*bags)
         names = [c for c in held.columns if c not in aggs]
         return held.select(*names, *(over_array(fn, F.col(n)).alias(n) for n, (fn, _) in aggs.items()))
-    held = keyed.agg(F.collect_list(value).alias("bag"))
+    held = keyed.agg(collect_bag(value).alias("bag"))
     if reduce is None:
         return held
     names = [c for c in held.columns if c != "bag"]

@@ -20,7 +20,7 @@ from pyspark.sql import types as T
 
 from nestbag.lang import ast as A
 from nestbag.lang.parser import parse
-from nestbag.operators.aggregates import MONOIDS
+from nestbag.operators.aggregates import MONOIDS, collect_bag
 from nestbag.operators.physical import estimated_bytes
 from nestbag.plans.columns import BindError, column
 from nestbag.plans.combine import analyze
@@ -388,7 +388,7 @@ def _attach(df: DataFrame, s: A.Select, q: A.Select, names: set[str], ctx: _Cont
         spec = frame.select(*keys, element.alias(name))
         for i in range(len(edges)):
             spec = spec.where(F.col(f"_k{i}").isNotNull())
-        right = spec.groupBy(*(f"_k{i}" for i in range(len(edges)))).agg(F.collect_list(name).alias(name))
+        right = spec.groupBy(*(f"_k{i}" for i in range(len(edges)))).agg(collect_bag(F.col(name)).alias(name))
         made = [name]
         ctx.plan.attached.append(f"{name}: bag by {len(edges)} key(s)")
     sides = [column(b, _env(df)) for _, _, b in edges]
@@ -553,7 +553,7 @@ def _grouped(q: A.Select, ctx: _Context) -> DataFrame:
                     spots[u.node] = n
         if escapes:
             n = f"_g{len(aggs)}"
-            aggs[n] = F.collect_list(env[v])
+            aggs[n] = collect_bag(env[v])
             bound[v] = A.Var(n)
     if any("_group" in A.free(e) for e in whole):
         aggs["_group"] = F.collect_list(F.struct(*(env[v].alias(v) for v in names)))

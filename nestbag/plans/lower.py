@@ -10,7 +10,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from nestbag.lang import ast as A
-from nestbag.operators.aggregates import MONOIDS, over_array
+from nestbag.operators.aggregates import MONOIDS, collect_bag, over_array
 from nestbag.operators.fixpoint import fixpoint
 from nestbag.plans.columns import BindError, column
 
@@ -57,7 +57,7 @@ def to_dataframe(n: A.Node, tables: Tables) -> DataFrame:
             pair = [F.col("v._1").alias("k"), F.col("v._2").alias("v")]
             return _cogroup(_flat_map(go(x), mx).select(*pair), _flat_map(go(y), my).select(*pair), r)
         case A.Replicated(kx, ky, r, x, y):
-            right = go(y).select(column(ky.body, {ky.params[0]: F.col("v")}).alias("k"), F.col("v").alias("w")).where("k IS NOT NULL").groupBy("k").agg(F.collect_list("w").alias("ws"))
+            right = go(y).select(column(ky.body, {ky.params[0]: F.col("v")}).alias("k"), F.col("v").alias("w")).where("k IS NOT NULL").groupBy("k").agg(collect_bag(F.col("w")).alias("ws"))
             left = go(x).withColumn("_key", column(kx.body, {kx.params[0]: F.col("v")}))
             joined = left.join(F.broadcast(right), F.col("_key") == F.col("k"), "left")
             bag = F.coalesce(F.col("ws"), F.array().cast(right.schema["ws"].dataType))
@@ -94,7 +94,7 @@ def _flat_map(src: DataFrame, f: A.Lam) -> DataFrame:
 
 
 def _grouped(pairs: DataFrame) -> DataFrame:
-    return pairs.select(F.col("v._1").alias("k"), F.col("v._2").alias("x")).groupBy("k").agg(F.collect_list("x").alias("bag"))
+    return pairs.select(F.col("v._1").alias("k"), F.col("v._2").alias("x")).groupBy("k").agg(collect_bag(F.col("x")).alias("bag"))
 
 
 def _combined(n: A.CombinedReduce, src: DataFrame) -> DataFrame:
