@@ -21,7 +21,7 @@ from pyspark.sql import types as T
 from nestbag.lang import ast as A
 from nestbag.lang.parser import parse
 from nestbag.operators.aggregates import MONOIDS, collect_bag
-from nestbag.operators.physical import estimated_bytes
+from nestbag.operators.physical import estimated_bytes, fits
 from nestbag.plans.columns import BindError, column
 from nestbag.plans.combine import analyze
 from nestbag.plans.cost import CostConfig, Stats
@@ -33,8 +33,9 @@ Tables = dict[str, DataFrame]
 
 @dataclass
 class Plan:
-    """What was decided, for explain: contraction moves, attached bags, observed sizes."""
+    """What was decided, for explain: rules fired, contraction moves, attached bags, observed sizes."""
 
+    rules: list[str] = field(default_factory=list)
     moves: list[str] = field(default_factory=list)
     attached: list[str] = field(default_factory=list)
     observed: list[tuple[str, float, float]] = field(default_factory=list)  # move, estimated and observed rows
@@ -48,9 +49,10 @@ class _Context:
     stats: Stats | None = None
     allow_cross: bool = False
     adaptive: bool = False
+    disable: frozenset[str] = frozenset()
 
-    def with_tables(self, tables: Tables) -> "_Context":
-        return _Context(tables, self.cfg, self.plan, None, self.allow_cross, self.adaptive)
+    def with_tables(self, tables: Tables, plan: Plan | None = None) -> "_Context":
+        return _Context(tables, self.cfg, plan or self.plan, None, self.allow_cross, self.adaptive, self.disable)
 
     def statistics(self) -> Stats:
         if self.stats is None:
@@ -63,14 +65,19 @@ def run_query(text: str, tables: Tables, **options) -> DataFrame:
     return compile_query(parse(text), tables, **options)
 
 
-def compile_query(n: A.Node, tables: Tables, *, cfg: CostConfig | None = None, plan: Plan | None = None, allow_cross: bool = False, stats: Stats | None = None, adaptive: bool = False) -> DataFrame:
+def compile_query(n: A.Node, tables: Tables, *, cfg: CostConfig | None = None, plan: Plan | None = None, allow_cross: bool = False, stats: Stats | None = None, adaptive: bool = False, disable: frozenset[str] = frozenset()) -> DataFrame:
     """The lazy frame of a query.
 
+    Each select that has a form in the algebra is rewritten there; if that
+    turns its join into one pass over its source, the algebra is lowered, and
+    otherwise joins and bags are derived from the query graph.  ``disable``
+    names rewrite rules that stay off.
+
     ``adaptive`` executes the contraction move by move: each join's result is
     stored, its rows and bytes replace the estimates, and the next move is
     chosen from them.
     """
-    ctx = _Context(dict(tables), cfg or CostConfig(), plan if plan is not None else Plan(), stats, allow_cross, adaptive)
+    ctx = _Context(dict(tables), cfg or CostConfig(), plan if plan is not None else Plan(), stats, allow_cross, adaptive, frozenset(disable))
     return _query(n, ctx)
 
 
@@ -106,7 +113,10 @@ def _fix(n: A.Fix, ctx: _Context) -> DataFrame:
     from nestbag.operators.fixpoint import fixpoint
 
     def step(state: DataFrame) -> DataFrame:
-        out = _query(n.body, _Context(ctx.tables | {n.name: state}, ctx.cfg, Plan(), None, ctx.allow_cross))
+        plan = Plan()
+        out = _query(n.body, ctx.with_tables(ctx.tables | {n.name: state}, plan))
+        if not ctx.plan.rules:
+            ctx.plan.rules += plan.rules
         if set(out.columns) != {"_1", "_2"}:
             raise BindError("the body of a repetition must yield pairs of a value and a flag")
         kind = out.schema["_1"].dataType.typeName()
@@ -398,6 +408,8 @@ def _attach(df: DataFrame, s: A.Select, q: A.Select, names: set[str], ctx: _Cont
         t = F.col(f"_o{i}") == F.col(f"_k{i}")
         test = t if test is None else test & t
     small = estimated_bytes(right) <= ctx.cfg.max_broadcast
+    if test is None and not simple and not fits(frame, ctx.cfg.max_broadcast):
+        raise BindError("a nested bag that no condition links to its query is too large to stand in every row; link or aggregate it")
     joined = x.crossJoin(F.broadcast(right)) if test is None else x.join(F.broadcast(right) if small else right, test, "left")
     filled = []
     for m in made:
@@ -468,9 +480,17 @@ def _declared(fn: str, x: Column) -> Column:
 
 
 def _top_select(q: A.Select, ctx: _Context) -> DataFrame:
-    q = simplify(q, ("R2", "R3", "R5"))
+    from nestbag.plans.algebra import optimised  # which lowers selects by this module
+    from nestbag.plans.lower import flat_rows, to_dataframe
+
+    q = simplify(q, ("R2", "R3", "R5"), ctx.plan.rules)
     if not isinstance(q, A.Select):
         return _query(q, ctx)
+    found = optimised(q, set(ctx.tables), ctx.disable)
+    if found is not None:
+        ctx.plan.rules += found.rules
+        if found.single_pass:
+            return flat_rows(to_dataframe(found.after, ctx.tables, joined=True))
     if any(isinstance(b.domain, (A.Scan, A.Fix, A.Let)) for b in q.binds):
         tables, binds = dict(ctx.tables), []
         for b in q.binds:

@@ -23,6 +23,7 @@ def explain(text: str, tables: dict[str, DataFrame], **options) -> str:
         out.append(f"header     {show(header(simple, set(tables)))}")
     plan = Plan()
     df = compile_query(tree, tables, plan=plan, **options)
+    out.append(f"rules      {' '.join(plan.rules) or 'none'}")
     out += [f"move       {m}" for m in plan.moves] + [f"attached   {a}" for a in plan.attached]
     out += [f"observed   {m}: {e:.0f} rows estimated, {o:.0f} found (q-error {q_error(e, o):.1f})" for m, e, o in plan.observed]
     s = plan_stats(df)

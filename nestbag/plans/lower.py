@@ -12,10 +12,15 @@ from pyspark.sql import functions as F
 from nestbag.lang import ast as A
 from nestbag.operators.aggregates import MONOIDS, collect_bag, over_array
 from nestbag.operators.fixpoint import fixpoint
+from nestbag.operators.physical import block_cross, fits
 from nestbag.plans.columns import BindError, column
+from nestbag.plans.combine import MERGEABLE, element_of
 
 Tables = dict[str, DataFrame]
 
+#: A side of at most so many bytes may be copied to all workers.
+MAX_COPIED = 64 << 20
+
 
 def as_elements(df: DataFrame) -> DataFrame:
     return df.select(F.struct(*df.columns).alias("v")) if df.columns != ["v"] else df
@@ -27,9 +32,13 @@ def flat_rows(df: DataFrame) -> DataFrame:
     return df.select("v.*") if kind.typeName() == "struct" else df.select(F.col("v").alias("value"))
 
 
-def to_dataframe(n: A.Node, tables: Tables) -> DataFrame:
-    """The lazy frame of a core or physical node; free variables name tables."""
-    go = lambda e: to_dataframe(e, tables)
+def to_dataframe(n: A.Node, tables: Tables, joined: bool = False) -> DataFrame:
+    """The lazy frame of a core or physical node; free variables name tables.
+
+    With ``joined``, keyed reduces that merge two roles stem from joins that
+    form pairs, so rows with null keys match nothing and are left out.
+    """
+    go = lambda e: to_dataframe(e, tables, joined)
     match n:
         case A.Var(x):
             if x not in tables:
@@ -44,9 +53,8 @@ def to_dataframe(n: A.Node, tables: Tables) -> DataFrame:
         case A.GroupByKey(src):
             return _grouped(go(src)).select(F.struct(F.col("k").alias("_1"), F.col("bag").alias("_2")).alias("v"))
         case A.KeyedReduce(m, r, src):
-            k, s = r.params
-            held = _grouped(_flat_map(go(src), m))
-            return held.select(F.explode(column(r.body, {k: F.col("k"), s: F.col("bag")})).alias("v"))
+            pairs = _flat_map(go(src), m)
+            return _reduced(pairs.where("v._1 is not null") if joined and isinstance(m.body, A.BagUnion) else pairs, r)
         case A.CombinedReduce(m, c, r, src):
             return _combined(n, go(src))
         case A.NestJoin(kx, ky, r, x, y):
@@ -59,16 +67,17 @@ def to_dataframe(n: A.Node, tables: Tables) -> DataFrame:
         case A.Replicated(kx, ky, r, x, y):
             right = go(y).select(column(ky.body, {ky.params[0]: F.col("v")}).alias("k"), F.col("v").alias("w")).where("k IS NOT NULL").groupBy("k").agg(collect_bag(F.col("w")).alias("ws"))
             left = go(x).withColumn("_key", column(kx.body, {kx.params[0]: F.col("v")}))
-            joined = left.join(F.broadcast(right), F.col("_key") == F.col("k"), "left")
+            small = fits(right, MAX_COPIED)  # a larger side is joined by a shuffle, with the same result
+            both = left.join(F.broadcast(right) if small else right, F.col("_key") == F.col("k"), "left")
             bag = F.coalesce(F.col("ws"), F.array().cast(right.schema["ws"].dataType))
-            return joined.select(F.explode(column(r.body, {r.params[0]: F.col("v"), r.params[1]: bag})).alias("v"))
+            return both.select(F.explode(column(r.body, {r.params[0]: F.col("v"), r.params[1]: bag})).alias("v"))
         case A.Cross(r, x, y):
-            pairs = go(x).crossJoin(F.broadcast(go(y).withColumnRenamed("v", "w")))
+            pairs = block_cross(go(x), go(y).withColumnRenamed("v", "w"))
             return pairs.select(F.explode(column(r.body, {r.params[0]: F.col("v"), r.params[1]: F.col("w")})).alias("v"))
         case A.Fix(x, init, body, limit):
 
             def step(state: DataFrame) -> DataFrame:
-                pairs = to_dataframe(body, tables | {x: state})
+                pairs = to_dataframe(body, tables | {x: state}, joined)
                 return pairs.select(F.col("v._1").alias("v"), F.col("v._2").alias("_changed"))
 
             return fixpoint(go(init), step, limit=limit).df
@@ -93,6 +102,60 @@ def _flat_map(src: DataFrame, f: A.Lam) -> DataFrame:
     return src.select(F.explode(column(body, env)).alias("v"))
 
 
+def _reduced(pairs: DataFrame, r: A.Lam) -> DataFrame:
+    """Keyed reduce.  Aggregates over the group are merged before the shuffle, also beside parts of the group that
+    the reducer needs whole; of a group of which it takes one element only one is kept."""
+    k, s = r.params
+    flat = pairs.select(F.col("v._1").alias("k"), F.col("v._2").alias("x"))
+    aggs: dict[str, F.Column] = {}
+    known: dict[A.Node, str] = {}
+
+    def own(f: A.Lam) -> tuple[F.Column | None, F.Column] | None:
+        """(condition, value) of an element function that gives one element or none."""
+        env = {f.params[0]: F.col("x")}
+        test, body = None, f.body
+        if isinstance(body, A.If) and body.no == A.BagLit(()):
+            test, body = F.coalesce(column(body.test, env), F.lit(False)), body.yes
+        return (test, column(body.items[0], env)) if isinstance(body, A.BagLit) and len(body.items) == 1 else None
+
+    def spot(e: A.Node, c: F.Column) -> A.Node:
+        if e not in known:
+            known[e] = f"_a{len(aggs)}"
+            aggs[known[e]] = c
+        return A.Var(known[e])
+
+    def only(test: F.Column | None, x: F.Column) -> F.Column:
+        return x if test is None else F.when(test, x)
+
+    def put(e: A.Node) -> A.Node:
+        if isinstance(e, A.Call) and e.name in MERGEABLE and len(e.args) == 1 and (f := element_of(e.args[0], s)) and (got := own(f)):
+            test, x = got
+            if e.name == "count":
+                return spot(e, F.count(F.lit(1)) if test is None else F.count_if(test))
+            if e.name == "avg":
+                return spot(e, F.avg(only(test, x)))
+            m = MONOIDS[e.name]
+            unit = only(test, m.unit(x))
+            merged = m.merge(unit)
+            return spot(e, merged if m.zero is None else F.coalesce(merged, m.zero()))
+        if isinstance(e, A.Call) and e.name == "take1" and (f := element_of(e.args[0], s)) and (got := own(f)):
+            some = F.any_value(only(got[0], F.struct(got[1].alias("x"))), F.lit(True))
+            return spot(e, F.filter(F.array(some), lambda v: v.isNotNull()))
+        if isinstance(e, (A.FlatMap, A.Var)) and s in A.free(e) and (f := element_of(e, s)) and (got := own(f)):
+            return spot(e, collect_bag(got[1]) if got[0] is None else F.transform(F.collect_list(F.when(got[0], F.struct(got[1].alias("x")))), lambda v: v["x"]))
+        if isinstance(e, A.FlatMap) and e.src == A.Var(s) and isinstance(e.f.body, A.FlatMap):
+            part = A.FlatMap(A.Lam(e.f.params, e.f.body.src), e.src)  # of the group only what the inner map goes over
+            if s not in A.free(part.f) and (got := own(element_of(part, s))) is not None:
+                return A.FlatMap(put(e.f.body.f), put(part))
+        return A.rebuild(e, put) if s in A.free(e) else e
+
+    body = put(r.body)
+    taken = {name for e, name in known.items() if isinstance(e, A.Call) and e.name == "take1"}
+    held = flat.groupBy("k").agg(*(c.alias(n) for n, c in aggs.items())) if aggs else flat.select("k").distinct()
+    env = {k: F.col("k")} | {n: F.transform(n, lambda v: v["x"]) if n in taken else F.col(n) for n in aggs}
+    return held.select(F.explode(column(body, env)).alias("v"))
+
+
 def _grouped(pairs: DataFrame) -> DataFrame:
     return pairs.select(F.col("v._1").alias("k"), F.col("v._2").alias("x")).groupBy("k").agg(collect_bag(F.col("x")).alias("bag"))
 
