@@ -279,9 +279,12 @@ def _attach_all(df: DataFrame, q: A.Select, names: set[str], ctx: _Context) -> t
                     break
             if found:
                 break
+        apart = None
         if not found:
-            return df, q
-        apart = _separated(found, ctx)
+            found, apart = _loose(q, set(df.columns), ctx)
+            if not found:
+                return df, q
+        apart = apart or _separated(found, ctx)
         if apart != found:
             replaced = lambda e: apart if e == found else None  # noqa: E731, B023
         else:
@@ -290,6 +293,19 @@ def _attach_all(df: DataFrame, q: A.Select, names: set[str], ctx: _Context) -> t
         q = A.Select(swap(q.head), tuple(A.Bind(b.pattern, swap(b.domain)) for b in q.binds), swap(q.where) if q.where else None, q.group, tuple((swap(k), d) for k, d in q.order), q.limit, q.distinct)
 
 
+def _loose(q: A.Select, columns: set[str], ctx: _Context) -> tuple[A.Select | None, A.Select | None]:
+    """A nested select that uses this frame's variables, but in no equality: its tables become bags of their own
+    (which must be small), over which it is evaluated in each row.  The select and its new form, or nothing."""
+    for place in [*([q.where] if q.where else []), q.head, *(k for k, _ in q.order), *(b.domain for b in q.binds)]:
+        for s in _select_nodes(place):
+            own = [b for b in s.binds if _is_table(b, ctx, set())]
+            outer = A.free(s) - set(ctx.tables) - {"_"}
+            if own and outer and outer <= columns and not _edges_to(s, columns, ctx):
+                binds = [A.Bind(b.pattern, A.Select(A.Var(w), (A.Bind(A.PVar(w), b.domain),))) if b in own else b for b in s.binds for w in [A.fresh("w")]]
+                return s, A.Select(s.head, tuple(binds), s.where, s.group, s.order, s.limit, s.distinct)
+    return None, None
+
+
 def _separated(s: A.Select, ctx: _Context) -> A.Select:
     """Tables of a nested select that no equality links to its first one get a bag of their own: the binding's
     domain becomes a select with the conditions on that variable alone, so no product of tables is formed."""
@@ -542,14 +558,14 @@ def _finish(df: DataFrame, q: A.Select, env: dict[str, Column]) -> DataFrame:
 def _grouped(q: A.Select, ctx: _Context) -> DataFrame:
     """Grouping: aggregates of lifted variables are computed by the group-by itself; a variable that escapes is
     collected."""
-    flat = A.Select(A.Const(0), q.binds, q.where)
-    df, left = _frame(flat, ctx)
+    key = q.group.key
+    parts = list(key.items) if isinstance(key, A.Tup) else [e for _, e in key.items] if isinstance(key, A.Rec) else [key]
+    df, left = _frame(A.Select(A.Tup(tuple(parts)), q.binds, q.where), ctx)  # a key may be a query itself
     if left.where:
         raise BindError("a condition uses a name that is not in scope")
     names = [b.pattern.name for b in q.binds]
     env = _env(df)
-    key = q.group.key
-    parts = list(key.items) if isinstance(key, A.Tup) else [e for _, e in key.items] if isinstance(key, A.Rec) else [key]
+    parts = list(left.head.items)
     keys = [column(e, env).alias(f"_k{i}") for i, e in enumerate(parts)]
     whole = [q.head, *([q.group.having] if q.group.having else []), *(k for k, _ in q.order)]
     aggs: dict[str, Column] = {}

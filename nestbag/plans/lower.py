@@ -111,8 +111,10 @@ def _reduced(pairs: DataFrame, r: A.Lam) -> DataFrame:
     known: dict[A.Node, str] = {}
 
     def own(f: A.Lam) -> tuple[F.Column | None, F.Column] | None:
-        """(condition, value) of an element function that gives one element or none."""
-        env = {f.params[0]: F.col("x")}
+        """(condition, value) of an element function that gives one element or none and needs nothing from around it."""
+        if A.free(f) - {k}:
+            return None
+        env = {f.params[0]: F.col("x"), k: F.col("k")}
         test, body = None, f.body
         if isinstance(body, A.If) and body.no == A.BagLit(()):
             test, body = F.coalesce(column(body.test, env), F.lit(False)), body.yes
@@ -143,7 +145,7 @@ def _reduced(pairs: DataFrame, r: A.Lam) -> DataFrame:
             return spot(e, F.filter(F.array(some), lambda v: v.isNotNull()))
         if isinstance(e, (A.FlatMap, A.Var)) and s in A.free(e) and (f := element_of(e, s)) and (got := own(f)):
             return spot(e, collect_bag(got[1]) if got[0] is None else F.transform(F.collect_list(F.when(got[0], F.struct(got[1].alias("x")))), lambda v: v["x"]))
-        if isinstance(e, A.FlatMap) and e.src == A.Var(s) and isinstance(e.f.body, A.FlatMap):
+        if isinstance(e, A.FlatMap) and e.src == A.Var(s) and isinstance(e.f.body, A.FlatMap) and e.f.params[0] not in A.free(e.f.body.f):
             part = A.FlatMap(A.Lam(e.f.params, e.f.body.src), e.src)  # of the group only what the inner map goes over
             if s not in A.free(part.f) and (got := own(element_of(part, s))) is not None:
                 return A.FlatMap(put(e.f.body.f), put(part))

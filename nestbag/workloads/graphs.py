@@ -67,7 +67,8 @@ def rmat(spark: SparkSession, scale: int, edges_per_node: int = 10, a: float = 0
     ids = spark.range(edges_per_node << scale)
     src, dst = F.lit(0).cast("long"), F.lit(0).cast("long")
     for level in range(scale):
-        u = F.pmod(F.xxhash64("id", F.lit(level), F.lit(seed)), F.lit(1 << 30)) / float(1 << 30)
+        digits = F.substring(F.md5(F.concat(F.lit(f"{seed}:{level}:"), F.col("id").cast("string"))), 1, 7)  # 28 bits that any engine can recompute
+        u = F.conv(digits, 16, 10).cast("long") / float(1 << 28)
         src = src * 2 + F.when(u >= a + b, 1).otherwise(0)
         dst = dst * 2 + F.when((u >= a) & (u < a + b) | (u >= a + b + c), 1).otherwise(0)
     out = ids.select(src.alias("src"), dst.alias("dst"))
@@ -227,3 +228,22 @@ def kmeans(points: DataFrame, centroids: DataFrame, dims: list[str], *, tol: flo
         return moved.join(old, "cid").select("cid", *dims, far.alias("_changed"))
 
     return fixpoint(centroids.select("cid", *dims), step, limit=limit)
+
+
+def closest_step(points: DataFrame, centres: DataFrame, vector: str) -> DataFrame:
+    """(cid, dim from 1, mean, n): points of any dimension grouped by their closest centre (``cid``, ``m`` array).
+
+    The centres are bounded and checked; gaps are compared to nine decimals, ties
+    go to the smaller ``cid``.
+    """
+    if centres.count() > 100_000:
+        raise ValueError("too many centroids to replicate")
+    held = centres.agg(F.collect_list(F.struct("cid", "m")).alias("_cs"))
+
+    def gap(c):
+        squares = F.zip_with(F.col(vector), c["m"], lambda x, m: (x - m) * (x - m))
+        return F.struct(F.round(F.aggregate(squares, F.lit(0.0), lambda a, x: a + x), 9).alias("gap"), c["cid"].alias("cid"))
+
+    near = F.array_min(F.transform("_cs", gap))["cid"]
+    dealt = points.crossJoin(F.broadcast(held)).select(near.alias("cid"), F.posexplode(vector).alias("i", "x"))
+    return dealt.groupBy("cid", (F.col("i") + 1).alias("dim")).agg(F.avg("x").alias("mean"), F.count("*").alias("n"))

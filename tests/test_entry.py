@@ -13,7 +13,6 @@ import __spark_entry__ as entry
 ROOT = os.path.dirname(os.path.dirname(os.path.abspath(__file__)))
 TABLES = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations".split()
 CORE = [n for n in entry.oracle_sql() if n[0] != "o" and n != "pipeline"]
-SLOW = {n for n in CORE if "pagerank" in n or n.startswith("w21")}
 
 
 @pytest.fixture(scope="module")
@@ -24,7 +23,7 @@ def con(sf):
     return c
 
 
-@pytest.mark.parametrize("name", [n for n in CORE if n not in SLOW])
+@pytest.mark.parametrize("name", CORE)
 def test_query_equals_its_sql(spark, sf, con, tmp_path, name):
     df = entry.queries()[name](spark, sf)
     df.write.parquet(str(tmp_path / "out"))
