@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import uuid
 from collections.abc import Callable
 
 from pyspark.sql import Column, DataFrame, SparkSession
@@ -65,15 +66,28 @@ def stateful_reduce(df: DataFrame, key: list[str], fn: Callable, output: str, st
     return df.groupBy(*key).applyInPandasWithState(fn, output, state, mode, "NoTimeout")
 
 
-def run_available(df: DataFrame, name: str, mode: str = "complete") -> DataFrame:
-    """Process what is there into a memory table and return it; checkpoints go to the shared folder."""
-    import uuid
+def run_available(df: DataFrame, name: str = "stream", mode: str = "complete") -> DataFrame:
+    """Process what is there and return a frame that reads the result, which is Parquet in the shared folder.
 
+    ``append`` and ``update`` give the rows of all batches; ``complete`` those
+    of the last batch, which holds the whole result.
+    """
     spark = df.sparkSession
-    at = f"{shared_root(spark)}/nestbag/stream-{uuid.uuid4().hex}"
-    q = df.writeStream.format("memory").queryName(name).outputMode(mode).option("checkpointLocation", at).trigger(availableNow=True).start()
-    q.awaitTermination()
-    return spark.table(name)
+    at = f"{shared_root(spark)}/nestbag/{name}-{uuid.uuid4().hex}"
+    if mode == "append":
+        run_to_parquet(df, f"{at}/out", f"{at}/checkpoint")
+        return spark.read.schema(df.schema).parquet(f"{at}/out")
+    done: list[str] = []
+
+    def store(batch: DataFrame, number: int) -> None:
+        path = f"{at}/out/batch={number}"
+        batch.write.mode("overwrite").parquet(path)  # a batch that is run again replaces itself
+        if path not in done:
+            done.append(path)
+
+    df.writeStream.foreachBatch(store).outputMode(mode).option("checkpointLocation", f"{at}/checkpoint").trigger(availableNow=True).start().awaitTermination()
+    wanted = done[-1:] if mode == "complete" else done
+    return spark.read.schema(df.schema).parquet(*wanted) if wanted else spark.createDataFrame([], df.schema)
 
 
 def run_to_parquet(df: DataFrame, path: str, checkpoint: str, mode: str = "append") -> None:
