@@ -25,16 +25,27 @@ def spread_join(rows: DataFrame, info: DataFrame, key: str, total: int, share: i
     return rows.join(F.broadcast(hot), key).unionByName(rows.join(F.broadcast(hot.select(key)), key, "left_anti").join(rest, key))
 
 
-def _large_star(edges: DataFrame, total: int) -> DataFrame:
+#: Parts into which the edges of every node are dealt in the joins below, so that no hub's edges meet in one task.
+SPREAD = 16
+
+
+def _with_least(edges: DataFrame, least: DataFrame) -> DataFrame:
+    """Edges (a, b) with the ``m`` of their ``a``; ``least`` has one row (a, m) a node."""
+    dealt = edges.withColumn("part", F.pmod(F.xxhash64("b"), F.lit(SPREAD)).cast("int"))
+    copies = least.select("a", "m", F.explode(F.sequence(F.lit(0), F.lit(SPREAD - 1))).alias("part"))
+    return dealt.join(copies, ["a", "part"]).select("a", "b", "m")
+
+
+def _large_star(edges: DataFrame) -> DataFrame:
     both = edges.unionByName(edges.select(F.col("b").alias("a"), F.col("a").alias("b")))
-    least = both.groupBy("a").agg(F.min("b").alias("m"), F.count("*").alias("n")).select("a", F.least("a", "m").alias("m"), "n")
-    return spread_join(both.where("b > a"), least, "a", 2 * total).select(F.col("b").alias("a"), F.col("m").alias("b"))
+    least = both.groupBy("a").agg(F.min("b").alias("m")).select("a", F.least("a", "m").alias("m"))
+    return _with_least(both.where("b > a"), least).select(F.col("b").alias("a"), F.col("m").alias("b"))
 
 
-def _small_star(edges: DataFrame, total: int) -> DataFrame:
+def _small_star(edges: DataFrame) -> DataFrame:
     down = edges.select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b"))
-    least = down.groupBy("a").agg(F.min("b").alias("m"), F.count("*").alias("n"))
-    side = spread_join(down, least, "a", total).where("b <> m").select(F.col("b").alias("a"), F.col("m").alias("b"))
+    least = down.groupBy("a").agg(F.min("b").alias("m"))
+    side = _with_least(down, least).where("b <> m").select(F.col("b").alias("a"), F.col("m").alias("b"))
     return side.unionByName(least.select("a", F.col("m").alias("b")))
 
 
@@ -54,6 +65,6 @@ def connected_components(edges: DataFrame, tag: str = "components", limit: int =
         if state == was or not state[0]:
             return now.select(F.col("a").alias("node"), F.col("b").alias("root"))
         was, old = state, now
-        now = written(_small_star(_large_star(old, state[0]).distinct(), state[0]).distinct(), tag)
+        now = written(_small_star(_large_star(old).distinct()).distinct(), tag)
         forget(old)
     raise RuntimeError(f"components did not settle in {limit} rounds")
