@@ -2,17 +2,56 @@
 
 from __future__ import annotations
 
-from collections.abc import Iterable, Iterator
+import ctypes
+import gc
+from collections.abc import Callable, Iterable, Iterator
+from typing import Any
 
 import numpy as np
 import pyarrow as pa
+from pyspark import TaskContext
 
 #: Rows and bytes of a piece that an operator works on at once; Spark's own batches may be larger (64 MB by default).
 ROWS_IN_PIECE, BYTES_IN_PIECE = 1000, 8 << 20
 
 
+#: What this worker process keeps between the tasks of one stage, by stage and name.
+_KEPT: dict[tuple[int | None, str], Any] = {}
+
+
+def _stage() -> int | None:
+    task = TaskContext.get()
+    return task.stageId() if task else None
+
+
+def kept(name: str, make: Callable[[], Any]) -> Any:
+    """What ``make`` gives, made once for all tasks that this worker runs of a stage."""
+    key = _stage(), name
+    if key not in _KEPT:
+        _KEPT[key] = make()
+    return _KEPT[key]
+
+
+def give_back() -> None:
+    """Drop what tasks of other stages have kept in this worker, and return their memory to the system."""
+    now = _stage()
+    old = [key for key in _KEPT if key[0] != now]
+    if old:
+        for key in old:
+            del _KEPT[key]
+        gc.collect()
+        pa.default_memory_pool().release_unused()
+        trim = getattr(ctypes.CDLL(None), "malloc_trim", None)  # glibc only
+        if trim:
+            trim(0)
+
+
 def pieces(batches: Iterable[pa.RecordBatch], rows: int = ROWS_IN_PIECE, limit: int = BYTES_IN_PIECE) -> Iterator[pa.RecordBatch]:
-    """The batches, sliced without copying to ``rows`` rows and about ``limit`` bytes; a larger row stands alone."""
+    """The batches, sliced without copying to ``rows`` rows and about ``limit`` bytes; a larger row stands alone.
+
+    Every task on Arrow batches starts here, so what earlier stages kept goes now.
+    """
+    give_back()
     for batch in batches:
         a, n = 0, batch.num_rows
         while a < n:

@@ -28,7 +28,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from nestbag.llm.arrow import as_bytes, by_size, own_name, pieces
+from nestbag.llm.arrow import as_bytes, by_size, give_back, kept, own_name, pieces
 from nestbag.storage import written
 
 LAST_CLASS = 64
@@ -102,13 +102,8 @@ class WordTokenizer:
         return [b"".join(map(known.__getitem__, words)) + end for words in split]
 
 
-_TOKENIZERS: dict[str, WordTokenizer] = {}
-
-
 def _tokenizer(path: str) -> WordTokenizer:
-    if path not in _TOKENIZERS:
-        _TOKENIZERS[path] = WordTokenizer(path)
-    return _TOKENIZERS[path]
+    return kept(path, lambda: WordTokenizer(path))
 
 
 def pieces_of(n: int, capacity: int, slack: int, last: int = LAST_CLASS) -> list[tuple[int, int, int]]:
@@ -245,6 +240,7 @@ def pack_documents(
     second = _schema("id", kind, ("sequence_id", T.LongType()), ("offset", T.LongType()))
 
     def refill(table: pa.Table) -> pa.Table:
+        give_back()
         table = table.sort_by([("class", "ascending"), ("worker", "ascending"), ("turn", "ascending")])
         fill = _Filler(capacity, last, (table.column("worker")[0].as_py() // WORKERS_IN_GROUP << 33) + 1)
         rows = []
