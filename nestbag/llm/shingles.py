@@ -5,17 +5,21 @@ order.  Two sets of similarity t share t of the larger one or more, so their
 first n - ceil(t * n) + m shingles have the smaller m in common or more: lists
 by those shingles hold every similar pair that often, whatever the order and
 the number of rows.  The order puts shingles last that are common in a sample
-of the documents; that keeps lists short and changes no result.
+of the documents, which grows with them; that keeps lists short and changes no
+result.
 
-Pairs that share enough short lists, and the members of each long list, are
-chained into blocks.  A block brings its sets together once; inside, a pair is measured
+Pairs of similar sizes that share enough lists, and documents that meet many of
+similar sizes in one list, are chained into blocks.  A block brings its sets together once; inside, a pair is measured
 exactly unless its sizes or the parity bitmaps of the sets prove it too far
-apart.  A large block is cut into parts and every two parts are compared in a
-task of their own, so no pair is left out and no task holds more than two.
+apart.  A large block is cut by size, so that similar sets lie in one class or
+in two that follow each other, and classes into parts; every two parts that may
+hold similar sets are compared in a task of their own, so no pair is left out,
+no task holds more than two, and a text is not sent to sizes unlike its own.
 """
 
 from __future__ import annotations
 
+import math
 from collections.abc import Iterable, Iterator
 
 import numpy as np
@@ -31,10 +35,10 @@ from nestbag.llm.components import connected_components, spread_join
 from nestbag.llm.simhash import _hashes, name_groups
 from nestbag.storage import written
 
-#: Documents in the sample that orders the shingles, and shingles that it puts last.
-SAMPLE, COMMON = 10_000, 250_000
-#: Lists of at most so many documents are short: their pairs are counted.
-SHORT = 64
+#: Documents in the sample that orders the shingles (one in ONE_IN at least), and shingles that it puts last.
+SAMPLE, ONE_IN, COMMON = 10_000, 16, 250_000
+#: A document's pairs in a list are counted if it meets at most so many there of its own size or a larger similar one.
+SHORT = 32
 #: Shingles in a part of a block.
 IN_PART = 2_000_000
 #: Bits of a parity bitmap.
@@ -50,7 +54,7 @@ def _digest(own: np.ndarray) -> bytes:
     return xxhash.xxh3_128_digest(own.tobytes())
 
 
-def owed(n: int) -> int:
+def owed(n):
     """Listed shingles that a set of ``n`` shares with any similar set that owes as many or more."""
     return 1 + n // 20
 
@@ -69,7 +73,7 @@ def _prefix(own: np.ndarray, common: np.ndarray, counts: np.ndarray, similarity:
 
 def common_shingles(docs: DataFrame, text_col: str, k: int) -> tuple[np.ndarray, np.ndarray]:
     """(value, count) of shingles that several sampled documents hold, by value; at most COMMON."""
-    step = max(1, docs.count() // SAMPLE)
+    step = max(1, min(ONE_IN, docs.count() // SAMPLE))
 
     def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in pieces(batches):
@@ -124,24 +128,34 @@ def similar(sets: list[np.ndarray], similarity: tuple[int, int] = (4, 5)) -> lis
     return out
 
 
-def _chained(lists: DataFrame) -> DataFrame:
-    """(a, b) nodes to be compared, of (s, node, owed): pairs of short lists that share what they owe, stars of long lists."""
+def _chained(lists: DataFrame, similarity: tuple[int, int]) -> DataFrame:
+    """(a, b) nodes to be compared, of (s, node, size): pairs that share what they owe, chains of those that meet many in a list."""
+    over, under = similarity
     by = W.partitionBy("s").orderBy("node")
-    shared = lists.select("s", "node", "owed", F.coalesce(F.lag("node").over(by), F.lead("node").over(by)).alias("other")).where("other is not null").drop("other")
+    shared = lists.select("s", "node", "size", F.coalesce(F.lag("node").over(by), F.lead("node").over(by)).alias("other")).where("other is not null").drop("other")
 
-    def solved(s: np.ndarray, node: np.ndarray, due: np.ndarray) -> Iterator[pa.RecordBatch]:
+    def solved(s: np.ndarray, node: np.ndarray, size: np.ndarray) -> Iterator[pa.RecordBatch]:
         if len(s) < 2:
             return
-        starts = np.concatenate(([0], np.flatnonzero(s[1:] != s[:-1]) + 1))
-        sizes = np.diff(np.append(starts, len(s)))
-        start, short = np.repeat(starts, sizes), np.repeat(sizes <= SHORT, sizes)
-        long = np.flatnonzero(~short & (start != np.arange(len(s))))
-        found = [(node[start[long]], node[long], np.zeros(len(long), np.int64))]
-        for step in range(1, SHORT):
-            i = np.flatnonzero((s[step:] == s[:-step]) & short[step:])
+        order = np.lexsort((size, s))
+        s, node, size = s[order], node[order], size[order]
+        # within a list by size: a document meets those behind it, up to ``end``, whose sizes are within the similarity
+        list_ = np.concatenate(([0], np.cumsum(s[1:] != s[:-1]))) * (2 * under * int(size.max()))
+        at = np.arange(len(s))
+        end = np.searchsorted(list_ + size, list_ + under * size // over, "right")
+        wide = np.flatnonzero(end - at - 1 > SHORT)
+        few = np.where(end - at - 1 > SHORT, 0, end - at)
+        found = []
+        for step in range(1, SHORT + 1):
+            i = np.flatnonzero(few > step)
             if not len(i):
                 break
-            found.append((node[i], node[i + step], np.minimum(due[i], due[i + step])))
+            found.append((node[i], node[i + step], owed(size[i])))
+        chained = np.zeros(len(s) + 1, np.int64)
+        np.add.at(chained, wide, 1)
+        np.add.at(chained, end[wide] - 1, -1)
+        i = np.flatnonzero(np.cumsum(chained)[:-1] > 0)
+        found.append((node[i], node[i + 1], np.zeros(len(i), np.int64)))
         for a, b, d in found:
             for at in range(0, len(a), 50_000):
                 yield pa.RecordBatch.from_arrays([pa.array(x[at : at + 50_000]) for x in (a, b, d)], names=["a", "b", "owed"])
@@ -191,6 +205,47 @@ def _links(rows: DataFrame, k: int, similarity: tuple[int, int]) -> DataFrame:
     return rows.select(*parts, "text").repartition(*parts).sortWithinPartitions(*parts).mapInArrow(run, "a binary, b binary")
 
 
+#: Parts of a size class at most.
+MOST = 1_000_000
+
+
+def _cells(docs: DataFrame, blocks: DataFrame, total: int, similarity: tuple[int, int], in_part: int) -> DataFrame:
+    """(block, i, j, text) of all texts that must meet: ``docs`` has (_id, text), ``blocks`` (least_id, size, block).
+
+    A block of up to ``in_part`` shingles is one cell.  In a larger one sizes
+    fall into classes that are a little wider than the similarity, so similar
+    sets are at most one class apart.
+    """
+    over, under = similarity
+    wide = math.log(under / over) * 1.001  # so that rounding moves no similar pair further apart
+    class_ = F.floor(F.log(F.col("size")) / F.lit(wide)).cast("int")
+    known = blocks.where("size > 0").withColumn("class", class_)
+    cut = known.groupBy("block", "class").agg(F.count("*").alias("n"), F.sum("size").alias("held"))
+    class_parts = F.map_from_entries(F.collect_list(F.struct("class", F.ceil(F.col("held") / in_part).cast("long"))))
+    cut = cut.groupBy("block").agg(F.sum("n").alias("n"), F.when(F.sum("held") > in_part, class_parts).alias("parts")).where("n > 1")
+    members = spread_join(known, cut, "block", total).select("block", "parts", "least_id", "class")
+    members = members.dropDuplicates(["block", "least_id", "class"])
+    texts = docs.join(members, F.col("_id").eqNullSafe(F.col("least_id")))
+
+    def met(step: int, cell):
+        n = F.coalesce(F.try_element_at("parts", F.col("class") + step), F.lit(0).cast("long"))
+        return F.when(n > 0, F.transform(F.sequence(F.lit(0).cast("long"), F.greatest(n - 1, F.lit(0))), cell)).otherwise(F.array().cast("array<struct<i:bigint,j:bigint>>"))
+
+    def at(step: int, part):
+        return (F.col("class") + step).cast("long") * MOST + part
+
+    def cell(i, j):
+        return F.struct(i.alias("i"), j.alias("j"))
+
+    own = F.pmod(F.xxhash64("text"), F.try_element_at("parts", F.col("class")))
+    texts = texts.withColumn("own", F.when(F.col("parts").isNotNull(), own))
+    same = met(0, lambda q: cell(at(0, F.least("own", q)), at(0, F.greatest("own", q))))
+    above, below = met(1, lambda q: cell(at(0, F.col("own")), at(1, q))), met(-1, lambda q: cell(at(-1, q), at(0, F.col("own"))))
+    one = F.array(cell(F.lit(0).cast("long"), F.lit(0).cast("long")))
+    cells = F.when(F.col("parts").isNull(), one).otherwise(F.concat(same, above, below))
+    return texts.select("block", "text", F.explode(cells).alias("at")).select("block", "at.i", "at.j", "text")
+
+
 def near_copies(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", *, k: int = 5, similarity: tuple[int, int] = (4, 5), in_part: int = IN_PART) -> DataFrame:
     """Each row's group: (id_col, digest binary, component).
 
@@ -202,7 +257,7 @@ def near_copies(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
     Null ids take part; an empty table gives an empty result.
     """
     common, counts = common_shingles(docs, text_col, k)
-    schema = T.StructType([T.StructField("_id", docs.schema[id_col].dataType), T.StructField("digest", T.BinaryType()), T.StructField("size", T.LongType()), T.StructField("owed", T.LongType()), T.StructField("prefix", T.ArrayType(T.LongType()))])
+    schema = T.StructType([T.StructField("_id", docs.schema[id_col].dataType), T.StructField("digest", T.BinaryType()), T.StructField("size", T.LongType()), T.StructField("prefix", T.ArrayType(T.LongType()))])
 
     def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in pieces(batches):
@@ -210,20 +265,15 @@ def near_copies(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
             first = [_prefix(s, common, counts, similarity).view(np.int64) for s in sets]
             ends = np.concatenate(([0], np.cumsum([len(x) for x in first]))).astype(np.int32)
             prefix = pa.ListArray.from_arrays(pa.array(ends), pa.array(np.concatenate([np.empty(0, np.int64), *first])))
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([_digest(s) for s in sets], pa.binary()), pa.array([len(s) for s in sets], pa.int64()), pa.array([owed(len(s)) for s in sets], pa.int64()), prefix], names=schema.names)
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([_digest(s) for s in sets], pa.binary()), pa.array([len(s) for s in sets], pa.int64()), prefix], names=schema.names)
 
     shingled = written(docs.select(id_col, text_col).mapInArrow(run, schema), "shingles")
     node = F.xxhash64("digest").alias("node")  # names a node in blocks only, where a collision does no harm
     nodes = written(shingled.groupBy("digest").agg(F.min("_id").alias("least_id"), F.first("size").alias("size"), F.count("*").alias("n")), "nodes")
-    lists = shingled.groupBy("digest").agg(F.first("owed").alias("owed"), F.first("prefix").alias("prefix")).select(node, "owed", F.explode("prefix").alias("s"))
-    groups = connected_components(_chained(lists), "shingle-blocks")
+    lists = shingled.groupBy("digest").agg(F.first("size").alias("size"), F.first("prefix").alias("prefix")).select(node, "size", F.explode("prefix").alias("s"))
+    groups = connected_components(_chained(lists, similarity), "shingle-blocks")
     blocks = written(nodes.select("*", node).join(groups, "node", "left").select("least_id", "size", F.coalesce("root", "node").alias("block")), "blocks")
-    cut = blocks.groupBy("block").agg(F.count("*").alias("n"), F.ceil(F.sum("size") / in_part).cast("int").alias("parts")).where("n > 1")
-    members = spread_join(blocks, cut, "block", blocks.count()).select("block", "parts", "least_id").distinct()
-    texts = docs.select(F.col(id_col).alias("_id"), F.col(text_col).alias("text")).join(members, F.col("_id").eqNullSafe(F.col("least_id")))
-    own = F.pmod(F.xxhash64("text"), F.col("parts")).cast("int")
-    spread = texts.select("block", "text", own.alias("own"), F.explode(F.sequence(F.lit(0), F.col("parts") - 1)).alias("other"))
-    found = _links(spread.select("block", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"), "text"), k, similarity)
+    found = _links(_cells(docs.select(F.col(id_col).alias("_id"), F.col(text_col).alias("text")), blocks, blocks.count(), similarity, in_part), k, similarity)
     joined = connected_components(found, "shingle-links").select(F.col("node").alias("digest"), "root")
     named = name_groups(nodes, joined, "digest")
     return spread_join(shingled.select("_id", "digest"), named, "digest", shingled.count()).select(F.col("_id").alias(id_col), "digest", "component")

@@ -73,3 +73,20 @@ def test_near_copies_equal_brute_force(spark, in_part):
     got = {r["doc_id"]: r["component"] for r in shingles.near_copies(docs, in_part=in_part).collect()}
     assert [got[i] for i in range(len(texts))] == root
     assert 12 <= len(set(root)) < len(texts) - 20
+
+
+def test_blocks_of_unlike_documents_are_not_sent_to_all_their_parts(spark, monkeypatch):
+    """Documents of many sizes chained by one passage: each meets those of similar sizes, and copies are found."""
+    rng = random.Random(4)
+    passage = ["p%d" % i for i in range(60)]
+    texts = [" ".join(passage + ["w%d" % rng.randrange(10**9) for _ in range(int(60 * 1.02**i))]) for i in range(200)]
+    texts += [edited(rng, t.split(), 2) for t in texts[::20]]
+    monkeypatch.setattr(shingles, "SHORT", 4)
+    monkeypatch.setattr(shingles, "COMMON", 0)
+    sent, check = [], shingles._links
+    monkeypatch.setattr(shingles, "_links", lambda rows, *more: (sent.append(rows.count()), check(rows, *more))[1])
+    docs = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").repartition(4)
+    got = {r["doc_id"]: r["component"] for r in shingles.near_copies(docs, in_part=4000).collect()}
+    assert got == {i: 20 * (i - 200) if i >= 200 else i for i in range(210)}
+    parts = sum(len(sets_of(t)) for t in texts) // 4000
+    assert parts > 20 and sent[0] < 210 * parts / 4
