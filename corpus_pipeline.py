@@ -45,6 +45,10 @@ def line_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 def near_duplicate_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """One document of each group of near duplicates: Jaccard similarity of five-word shingles at least 0.8.
 
+    SimHash fingerprints in an inverted index over their bytes give candidate
+    groups, shingle lists the pairs that fingerprints can't guarantee; every
+    link is checked exactly.
+
     The one with the smallest id stays, null ids last; among rows of one id the
     one whose text hashes lowest, and of rows equal in both one.  Documents
     without a word (null, empty, blank) are copies of each other.

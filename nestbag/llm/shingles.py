@@ -1,6 +1,13 @@
-"""Near copies by exact Jaccard similarity of word shingles, found without loss.
+"""Near copies by SimHash fingerprints and exact Jaccard similarity of word shingles, found without loss.
 
-A document is the set of its shingles' hashes.  Let all shingles stand in one
+A document is the set of its shingles' hashes.  Its fingerprint is a SimHash of
+that set; the inverted index over fingerprint bytes of ``simhash`` groups all
+documents within DISTANCE bits.  Such groups are candidates, checked exactly
+below.  No index over bytes finds every pair of a similarity like 0.8, whose
+fingerprints need not share one; shingle lists add the pairs between groups
+that it can't guarantee, and what lies inside a group needs no list.
+
+Let all shingles stand in one
 order.  Two sets of similarity t share t of the larger one or more, so their
 first n - ceil(t * n) + m shingles have the smaller m in common or more: lists
 by those shingles hold every similar pair that often, whatever the order and
@@ -9,7 +16,7 @@ of the documents, which grows with them; that keeps lists short and changes no
 result.
 
 Pairs of similar sizes that share enough lists, and documents that meet many of
-similar sizes in one list, are chained into blocks.  A block brings its sets together once; inside, a pair is measured
+similar sizes in one list, are chained, with the fingerprints' groups, into blocks.  A block brings its sets together once; inside, a pair is measured
 exactly unless its sizes or the parity bitmaps of the sets prove it too far
 apart.  A large block is cut by size, so that similar sets lie in one class or
 in two that follow each other, and classes into parts; every two parts that may
@@ -30,11 +37,13 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 from pyspark.sql.window import Window as W
 
-from nestbag.llm.arrow import as_bytes, pieces, to_binary
+from nestbag.llm.arrow import as_bytes, by_size, pieces, to_binary
 from nestbag.llm.components import connected_components, spread_join
-from nestbag.llm.simhash import _hashes, name_groups
+from nestbag.llm.simhash import _hashes, fingerprints, indexed_links, name_groups
 from nestbag.storage import written
 
+#: Bits by which the fingerprints of a group's neighbours differ at most; at this distance the index is exact.
+DISTANCE = 3
 #: Documents in the sample that orders the shingles (one in ONE_IN at least), and shingles that it puts last.
 SAMPLE, ONE_IN, COMMON = 10_000, 16, 250_000
 #: A document's pairs in a list are counted if it meets at most so many there of its own size or a larger similar one.
@@ -129,16 +138,16 @@ def similar(sets: list[np.ndarray], similarity: tuple[int, int] = (4, 5)) -> lis
 
 
 def _chained(lists: DataFrame, similarity: tuple[int, int]) -> DataFrame:
-    """(a, b) nodes to be compared, of (s, node, size): pairs that share what they owe, chains of those that meet many in a list."""
+    """(a, b) nodes to be compared, of (s, node, size, near): between groups ``near``, pairs that share what they owe, chains of those that meet many in a list."""
     over, under = similarity
     by = W.partitionBy("s").orderBy("node")
-    shared = lists.select("s", "node", "size", F.coalesce(F.lag("node").over(by), F.lead("node").over(by)).alias("other")).where("other is not null").drop("other")
+    shared = lists.select("s", "node", "size", "near", F.coalesce(F.lag("node").over(by), F.lead("node").over(by)).alias("other")).where("other is not null").drop("other")
 
-    def solved(s: np.ndarray, node: np.ndarray, size: np.ndarray) -> Iterator[pa.RecordBatch]:
+    def solved(s: np.ndarray, node: np.ndarray, size: np.ndarray, near: np.ndarray) -> Iterator[pa.RecordBatch]:
         if len(s) < 2:
             return
         order = np.lexsort((size, s))
-        s, node, size = s[order], node[order], size[order]
+        s, node, size, near = s[order], node[order], size[order], near[order]
         # within a list by size: a document meets those behind it, up to ``end``, whose sizes are within the similarity
         list_ = np.concatenate(([0], np.cumsum(s[1:] != s[:-1]))) * (2 * under * int(size.max()))
         at = np.arange(len(s))
@@ -150,11 +159,13 @@ def _chained(lists: DataFrame, similarity: tuple[int, int]) -> DataFrame:
             i = np.flatnonzero(few > step)
             if not len(i):
                 break
+            i = i[near[i] != near[i + step]]
             found.append((node[i], node[i + step], owed(size[i])))
         chained = np.zeros(len(s) + 1, np.int64)
         np.add.at(chained, wide, 1)
         np.add.at(chained, end[wide] - 1, -1)
         i = np.flatnonzero(np.cumsum(chained)[:-1] > 0)
+        i = i[near[i] != near[i + 1]]
         found.append((node[i], node[i + 1], np.zeros(len(i), np.int64)))
         for a, b, d in found:
             for at in range(0, len(a), 50_000):
@@ -205,6 +216,16 @@ def _links(rows: DataFrame, k: int, similarity: tuple[int, int]) -> DataFrame:
     return rows.select(*parts, "text").repartition(*parts).sortWithinPartitions(*parts).mapInArrow(run, "a binary, b binary")
 
 
+def _fingerprint_groups(nodes: DataFrame) -> DataFrame:
+    """(node, root) by fingerprints: the groups that DISTANCE bits or fewer link among ``nodes`` (node, fp)."""
+    prints = written(nodes.groupBy("fp").agg(F.min("node").alias("first"), F.count("*").alias("n")), "shingle-prints")
+    same = nodes.join(prints.where("n > 1").select("fp", "first"), "fp").select(F.col("node").alias("a"), F.col("first").alias("b"))
+    found = indexed_links(prints.select("fp"), 8, DISTANCE)
+    for end in ("a", "b"):
+        found = found.join(prints.select(F.col("fp").alias(end), F.col("first").alias(f"first_{end}")), end)
+    return connected_components(same.unionByName(found.select(F.col("first_a").alias("a"), F.col("first_b").alias("b"))), "shingle-groups")
+
+
 #: Parts of a size class at most.
 MOST = 1_000_000
 
@@ -251,27 +272,34 @@ def near_copies(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
 
     Rows are linked if the Jaccard similarity of their sets of ``k``-word
     shingles is at least ``similarity`` (a fraction); ``component`` is the
-    smallest id reachable over links, itself included.  Words are as in
+smallest id reachable over links, itself included.  Candidates are the groups
+    of the fingerprint index and, between groups, pairs from shingle lists;
+    all are measured exactly.  Words are as in
     ``simhash.with_fingerprints``; a text of fewer words is one shingle, and
     texts without words are copies of each other.  Equal sets are one node.
     Null ids take part; an empty table gives an empty result.
     """
     common, counts = common_shingles(docs, text_col, k)
-    schema = T.StructType([T.StructField("_id", docs.schema[id_col].dataType), T.StructField("digest", T.BinaryType()), T.StructField("size", T.LongType()), T.StructField("prefix", T.ArrayType(T.LongType()))])
+    schema = T.StructType([T.StructField("_id", docs.schema[id_col].dataType), T.StructField("digest", T.BinaryType()), T.StructField("size", T.LongType()), T.StructField("fp", T.BinaryType()), T.StructField("prefix", T.ArrayType(T.LongType()))])
 
     def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in pieces(batches):
-            sets = [shingle_set(raw, k) for raw in as_bytes(batch.column(1))]
+            texts = as_bytes(batch.column(1))
+            sets = [shingle_set(raw, k) for raw in texts]
+            prints = [fingerprints(sets[a:b], b - a) for a, b in by_size(texts)]
             first = [_prefix(s, common, counts, similarity).view(np.int64) for s in sets]
             ends = np.concatenate(([0], np.cumsum([len(x) for x in first]))).astype(np.int32)
             prefix = pa.ListArray.from_arrays(pa.array(ends), pa.array(np.concatenate([np.empty(0, np.int64), *first])))
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([_digest(s) for s in sets], pa.binary()), pa.array([len(s) for s in sets], pa.int64()), prefix], names=schema.names)
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([_digest(s) for s in sets], pa.binary()), pa.array([len(s) for s in sets], pa.int64()), to_binary(np.concatenate([np.empty((0, 8), np.uint8), *prints])), prefix], names=schema.names)
 
     shingled = written(docs.select(id_col, text_col).mapInArrow(run, schema), "shingles")
-    node = F.xxhash64("digest").alias("node")  # names a node in blocks only, where a collision does no harm
-    nodes = written(shingled.groupBy("digest").agg(F.min("_id").alias("least_id"), F.first("size").alias("size"), F.count("*").alias("n")), "nodes")
-    lists = shingled.groupBy("digest").agg(F.first("size").alias("size"), F.first("prefix").alias("prefix")).select(node, "size", F.explode("prefix").alias("s"))
-    groups = connected_components(_chained(lists, similarity), "shingle-blocks")
+    node = F.xxhash64("digest").alias("node")  # names a node in groups and blocks, which a collision can only unite
+    nodes = written(shingled.groupBy("digest").agg(F.min("_id").alias("least_id"), F.first("size").alias("size"), F.first("fp").alias("fp"), F.count("*").alias("n")), "nodes")
+    near = _fingerprint_groups(nodes.where("size > 0").select(node, "fp"))
+    lists = shingled.groupBy("digest").agg(F.first("size").alias("size"), F.first("prefix").alias("prefix")).select(node, "size", "prefix")
+    lists = lists.join(near, "node", "left").select("node", "size", F.coalesce("root", "node").alias("near"), F.explode("prefix").alias("s"))
+    chained = _chained(lists, similarity).unionByName(near.select(F.col("node").alias("a"), F.col("root").alias("b")))
+    groups = connected_components(chained, "shingle-blocks")
     blocks = written(nodes.select("*", node).join(groups, "node", "left").select("least_id", "size", F.coalesce("root", "node").alias("block")), "blocks")
     found = _links(_cells(docs.select(F.col(id_col).alias("_id"), F.col(text_col).alias("text")), blocks, blocks.count(), similarity, in_part), k, similarity)
     joined = connected_components(found, "shingle-links").select(F.col("node").alias("digest"), "root")

@@ -18,7 +18,7 @@ group of g near copies are g - 1 rows, and nearly linear work.
 from __future__ import annotations
 
 import random
-from collections.abc import Iterable, Iterator
+from collections.abc import Iterable, Iterator, Sequence
 from itertools import combinations
 
 import numpy as np
@@ -69,15 +69,20 @@ _BITS = np.unpackbits(np.arange(256, dtype=np.uint8)[:, None], axis=1).astype(np
 
 
 def fingerprint_bytes(texts: list[bytes], k: int = 3, words: int = 1, seed: int = 42) -> np.ndarray:
-    """(texts, 8 * words) bytes: each 64-bit word big-endian, a bit set if set in over half the shingle hashes.
+    """(texts, 8 * words) bytes: the fingerprints of the texts' shingle hashes, repeats included."""
+    return fingerprints((_hashes(raw, k, seed) for raw in texts), len(texts), words)
+
+
+def fingerprints(hashes: Iterable[Sequence[int]], n: int, words: int = 1) -> np.ndarray:
+    """(n, 8 * words) bytes, a row for each of ``hashes``: each 64-bit word big-endian, a bit set if set in over half of them.
 
     Longer texts count byte values by position and spread the counts over the
     bits; short ones are unpacked together.
     """
     width = 8 * words
-    out = np.zeros((len(texts), width), np.uint8)
+    out = np.zeros((n, width), np.uint8)
     shift = 256 * np.arange(width)
-    held: list[list[int]] = []
+    held: list[Sequence[int]] = []
     rows: list[int] = []
     size = 0
 
@@ -93,15 +98,14 @@ def fingerprint_bytes(texts: list[bytes], k: int = 3, words: int = 1, seed: int
             rows.clear()
             size = 0
 
-    for i, raw in enumerate(texts):
-        h = _hashes(raw, k, seed)
+    for i, h in enumerate(hashes):
         if len(h) > 40:
             counts = np.zeros(256 * width, np.int64)
             for a in range(0, len(h), 1 << 16):
                 wide = _widened(np.array(h[a : a + (1 << 16)], np.uint64), words).astype(">u8")
                 counts += np.bincount((wide.view(np.uint8).reshape(-1, width) + shift).ravel(), minlength=256 * width)
             out[i] = np.packbits((counts.reshape(width, 256) @ _BITS).ravel() * 2 > len(h))
-        elif h:
+        elif len(h):
             held.append(h)
             rows.append(i)
             size += len(h)
@@ -281,6 +285,21 @@ def links(index: DataFrame, n_bytes: int, distance: int, least: int) -> DataFram
     return index.repartition("key").sortWithinPartitions("key").mapInArrow(run, "a binary, b binary")
 
 
+def indexed_links(prints: DataFrame, n_bytes: int, distance: int, sets: list[tuple[int, ...]] | None = None, least: int | None = None, hot: int = 200_000) -> DataFrame:
+    """Links (a, b binary) that span the groups of distinct fingerprints ``fp`` within ``distance`` bits, found by the index.
+
+    Without ``sets`` the guaranteed ones are used, by which no link is missed.
+    """
+    if sets is None:
+        sets = guaranteed_sets(n_bytes, distance)
+        deeper = guaranteed_deeper(sets, n_bytes, distance)
+        least = n_bytes - distance
+    else:
+        deeper = None
+        least = 1 if least is None else least
+    return links(index_rows(prints, sets, deeper, hot), n_bytes, distance, least)
+
+
 def near_duplicates(
     docs: DataFrame,
     id_col: str = "doc_id",
@@ -311,14 +330,7 @@ def near_duplicates(
     n_bytes = 8 * words
     prints = written(with_fingerprints(docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text")), "id", "text", k=k, words=words), "simhash")
     nodes = written(prints.groupBy("fp").agg(F.min("id").alias("least_id"), F.count("*").alias("n")), "simhash-nodes")
-    if sets is None:
-        sets = guaranteed_sets(n_bytes, distance)
-        deeper = guaranteed_deeper(sets, n_bytes, distance)
-        least = n_bytes - distance
-    else:
-        deeper = None
-        least = 1 if least is None else least
-    found = links(index_rows(nodes.select("fp"), sets, deeper, hot), n_bytes, distance, least)
+    found = indexed_links(nodes.select("fp"), n_bytes, distance, sets, least, hot)
     groups = connected_components(found, "simhash-links").select(F.col("node").alias("fp"), "root")
     named = name_groups(nodes, groups, "fp")
     fp, component = own_name([id_col], "fp"), own_name([id_col], "component")

@@ -3,6 +3,7 @@
 import random
 
 import corpus_pipeline as P
+import numpy as np
 import pytest
 
 from nestbag.llm import shingles
@@ -90,3 +91,18 @@ def test_blocks_of_unlike_documents_are_not_sent_to_all_their_parts(spark, monke
     assert got == {i: 20 * (i - 200) if i >= 200 else i for i in range(210)}
     parts = sum(len(sets_of(t)) for t in texts) // 4000
     assert parts > 20 and sent[0] < 210 * parts / 4
+
+
+def test_fingerprints_bring_near_copies_together_and_the_check_parts_others(spark, monkeypatch):
+    """Without any list, copies within three bits are found by the index alone; a group's members are still measured."""
+    rng = random.Random(6)
+    texts = []
+    for _ in range(40):
+        w = ["w%d" % rng.randrange(10**6) for _ in range(1000)]
+        texts += [" ".join(w), " ".join(w[:-1] + ["x"])]
+    monkeypatch.setattr(shingles, "_chained", lambda lists, *more: lists.where("false").selectExpr("node AS a", "near AS b"))
+    docs = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").repartition(4)
+    got = {r["doc_id"]: r["component"] for r in shingles.near_copies(docs).collect()}
+    assert got == {i: i - i % 2 for i in range(80)}
+    monkeypatch.setattr(shingles, "fingerprints", lambda hashes, n: np.zeros((n, 8), np.uint8))  # all in one group
+    assert {r["doc_id"]: r["component"] for r in shingles.near_copies(docs).collect()} == got
